@@ -87,7 +87,11 @@ def plan(docs: DataFrame, weights=WEIGHTS, slopes=SLOPES, cap: float = 3.0, shar
     weighed = thin.select("source", (F.col("size") * F.col("rows")).alias("size"))
     targets = cut(source_targets(weighed, weights, slopes, cap, share), "mix-targets")
     buckets = max(64, 2 * parts(docs.sparkSession))
-    thin = thin.withColumn("hash", F.xxhash64("doc_id", "size")).withColumn("bucket", F.pmod("hash", F.lit(buckets)).cast("int"))
+    # an order that other engines can repeat
+    hashed = F.conv(F.substring(F.md5(F.concat(F.coalesce(F.col("doc_id").cast("string"), F.lit("")), F.lit(":"), F.col("size").cast("string")).cast("binary")), 1, 15), 16, 10)
+    thin = thin.withColumn("hash", hashed.cast("long"))
+    # buckets are ranges of the hash, so they are in its order
+    thin = thin.withColumn("bucket", F.floor(F.col("hash") / F.lit(float(2**60)) * buckets).cast("int"))
     words = F.col("size") * F.col("rows")
     sums = thin.groupBy("source", "bucket").agg(F.sum(words).alias("n"))
     earlier = Window.partitionBy("source").orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)
