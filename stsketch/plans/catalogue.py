@@ -332,14 +332,14 @@ def cube_distinct(spark, d):
     s = carriers.table(spark, d, "supplier").select(F.col("s_suppkey").alias("region_id"), "s_nationkey")
     n = carriers.table(spark, d, "nation").select("n_nationkey", "n_regionkey")
     obs = carriers.ship(spark, d, weight="one").join(s, "region_id").join(n, F.col("s_nationkey") == F.col("n_nationkey"))
-    return exact.cube_distinct(obs, ["n_regionkey", "s_nationkey"])
+    return exact.cube_distinct(obs, ["n_regionkey", "s_nationkey"]).na.fill(-1)  # of all
 
 
 def rollup_distinct(spark, d):
     s = carriers.table(spark, d, "supplier").select(F.col("s_suppkey").alias("region_id"), "s_nationkey")
     n = carriers.table(spark, d, "nation").select("n_nationkey", "n_regionkey")
     obs = carriers.ship(spark, d, weight="one").join(s, "region_id").join(n, F.col("s_nationkey") == F.col("n_nationkey"))
-    return exact.cube_distinct(obs, ["n_regionkey", "s_nationkey"], "rollup")
+    return exact.cube_distinct(obs, ["n_regionkey", "s_nationkey"], "rollup").na.fill(-1)  # of all
 
 
 def hll_union_count(spark, d):
