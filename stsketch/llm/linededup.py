@@ -170,6 +170,8 @@ def dedup_lines(docs: DataFrame, least: int = MIN_CHARS, least_bits: int = 1 <<
     holder = F.coalesce(F.col("doc_id"), F.lit(LAST_ID)).alias("holder")
     held = dirty.select("__row", holder, F.explode("__keys").alias("key"))
     confirmed = held.groupBy("key").agg(F.min("holder").alias("first"), F.max("holder").alias("last")).filter("first < last").select("key", "first")
+    # as a table of its own it is dealt anew for the join, and Spark can then split a key with very many holders
+    confirmed = cut(confirmed, "line-first")
     drop = held.join(confirmed, "key").filter("holder > first").groupBy("__row").agg(F.collect_list("key").alias("__drop"))
     ready = dirty.drop("__keys").join(drop, "__row", "left").drop("__row")
 
