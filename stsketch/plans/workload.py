@@ -147,7 +147,7 @@ def planted_rules(s: DataFrame, share: int = 10) -> DataFrame:
     ranked = s.select("site", (F.row_number().over(Window.orderBy(id_hash(F.concat(F.lit("rule:"), F.col("site").cast("string"))), "site")) - 1).alias("k"))
     n = ranked.count() // share
     pair = ranked.filter(F.col("k") < 2 * n).groupBy(F.floor(F.col("k") / 2).alias("p"))
-    return pair.agg(F.min(F.struct("k", "site"))["site"].alias("r_i"), F.max(F.struct("k", "site"))["site"].alias("r_j"))
+    return pair.agg(F.min(F.struct("k", "site"))["site"].alias("r_i"), F.max(F.struct("k", "site"))["site"].alias("r_j")).select("r_i", "r_j")
 
 
 def plant_rules(spark: SparkSession, sf_dir: str, s: DataFrame, rules: DataFrame, horizon: int, steps: int = 100, p: float = 0.9, c: float = 0.9) -> DataFrame:
