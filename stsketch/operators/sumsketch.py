@@ -63,7 +63,8 @@ def elements(df: DataFrame, obj: str, w: str, spec: SketchSpec, mode: str = "rec
     big = rows.filter("__x > 0").withColumn("__key", key)
     # Jumps over elements that set one of the first x bits: lengths are geometric with chance 2^-x.
     big = big.withColumn("__s", survivors(F.col("__key"), weight, F.col("__x"), spec.scheme))
-    each = big.withColumn("__i", F.explode("__s")).drop("__s")
+    # never empty; the plain form would have the optimizer evaluate it once more in a filter
+    each = big.withColumn("__i", F.explode_outer("__s")).drop("__s")
     each = each.withColumn("__h", F.when(F.col("__i") > 0, id_hash(F.concat_ws(":", F.col("__key"), F.col("__i").cast("string")), spec.scheme)))
     each = each.drop("__key")
     return small.select(*each.columns).unionByName(each)
@@ -80,7 +81,8 @@ def survivors(key: Column, w: Column, x: Column, scheme: str) -> Column:
     def jump(a: Column, i: Column) -> Column:
         u = (id_hash(F.concat_ws("|", key, i.cast("string")), scheme) + F.lit(1)) / F.lit(float(2**60) + 1 if scheme == "md5" else float(2**63))
         at = a["at"] + 1 + F.least(F.floor(F.log(u) / base), w.cast("double")).cast("long")
-        return F.struct(F.least(at, w + 1).alias("at"), F.when(at <= w, F.array_append(a["out"], at)).otherwise(a["out"]).alias("out"))
+        step = lambda v: F.struct(F.least(v, w + 1).alias("at"), F.when(v <= w, F.array_append(a["out"], v)).otherwise(a["out"]).alias("out"))
+        return F.transform(F.array(at), step)[0]  # so that the hash is evaluated once
 
     zero = F.struct(F.lit(0).cast("long").alias("at"), F.array(F.lit(0).cast("long")).alias("out"))
     end = F.aggregate(F.sequence(F.lit(1), most), zero, jump)
