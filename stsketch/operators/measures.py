@@ -93,3 +93,17 @@ def size_bound(m: int, regions: int, steps: int, objects: int) -> dict[str, floa
 
     lg = math.log2(max(2, objects))
     return {"sketch_bits": m * regions * steps * lg, "exact_bits": objects * steps * lg}
+
+
+def observed(df: DataFrame, name: str = "rows"):
+    """``df`` and an observation that, after an action, holds its number of rows, without a pass of its own."""
+    from pyspark.sql import Observation
+
+    o = Observation(name)
+    return df.observe(o, F.count(F.lit(1)).alias("rows")), o
+
+
+def plan_cost(df: DataFrame) -> dict[str, int]:
+    """Shuffles, broadcasts, scans and Python steps in the plan of ``df``."""
+    text = df._jdf.queryExecution().executedPlan().toString()
+    return {k: sum(w in line for line in text.split("\n")) for k, w in (("shuffles", " Exchange "), ("broadcasts", "BroadcastExchange"), ("scans", "FileScan"), ("python", "Pandas"))}

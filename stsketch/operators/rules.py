@@ -33,9 +33,12 @@ def horizon_window(cells: DataFrame, horizon: int, spec: SketchSpec) -> DataFram
     return cells.select("region_id", "t", *[F.coalesce(F.bit_or(w).over(ahead), F.lit(0)).alias(w) for w in spec.words])
 
 
-def pair_ratios(cells: DataFrame, horizon: int, spec: SketchSpec, t_min: int, t_max: int, regions: DataFrame | None = None, max_distance: float | None = None, include_self: bool = False, partial: bool = False) -> DataFrame:
+def pair_ratios(cells: DataFrame, horizon: int, spec: SketchSpec, t_min: int, t_max: int, regions: DataFrame | None = None, max_distance: float | None = None, include_self: bool = False, partial: bool = False, shared_rank: int | None = None) -> DataFrame:
     """``r_i, r_j, t, n1, n2, n3, overlap`` for pairs with objects on both sides.
 
+    ``shared_rank`` keeps pairs that share a bit of that rank or more, which can
+    lose some (see ``shared_bit_pairs``).
+
     With ``max_distance`` only pairs of regions whose centres are that near are
     made, by an equi-join on square blocks of that side.
     """
@@ -50,6 +53,8 @@ def pair_ratios(cells: DataFrame, horizon: int, spec: SketchSpec, t_min: int, t_
         pairs = here.join(there, "t")
     if not include_self:
         pairs = pairs.filter("r_i <> r_j")
+    if shared_rank is not None:
+        pairs = pairs.join(shared_bit_pairs(cells, horizon, spec, t_min, t_max, shared_rank), ["r_i", "r_j", "t"], "left_semi")
     return overlap(pairs, spec)
 
 

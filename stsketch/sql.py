@@ -26,3 +26,11 @@ def flat_union_sql(spec: SketchSpec) -> str:
           ON r.x_lo <= q.x_hi AND r.x_hi >= q.x_lo AND r.y_lo <= q.y_hi AND r.y_hi >= q.y_lo),
         found AS (SELECT h.qid, {ors} FROM cells c JOIN hit h ON c.region_id = h.region_id AND c.t BETWEEN h.t_lo AND h.t_hi GROUP BY h.qid)
         SELECT qid, fm_k({', '.join(spec.words)}) AS k_total, round(fm_estimate(fm_k({', '.join(spec.words)})), 4) AS estimate FROM found"""
+
+
+def cover_sql() -> str:
+    """The nodes whose trees each query reads, as a lateral join over views ``forest_snodes`` and ``queries``."""
+    own = "n.x_lo >= q.x_lo AND n.x_hi <= q.x_hi AND n.y_lo >= q.y_lo AND n.y_hi <= q.y_hi"
+    meets = "n.is_leaf AND n.x_lo <= q.x_hi AND n.x_hi >= q.x_lo AND n.y_lo <= q.y_hi AND n.y_hi >= q.y_lo"
+    above = "coalesce(n.p_x_lo >= q.x_lo AND n.p_x_hi <= q.x_hi AND n.p_y_lo >= q.y_lo AND n.p_y_hi <= q.y_hi, false)"
+    return f"SELECT q.qid, c.snode FROM queries q, LATERAL (SELECT n.snode FROM forest_snodes n WHERE (({own}) OR ({meets})) AND NOT {above}) c"

@@ -176,6 +176,32 @@ def test_cover_is_what_touches(forest, lattice, queries):
     assert rows(below, "qid", "region_id") == rows(C.regions_of(lattice, queries), "qid", "region_id")
 
 
+def test_cover_in_sql(spark, forest, queries):
+    from stsketch import sql
+
+    forest.register("forest")
+    queries.createOrReplaceTempView("queries")
+    assert rows(spark.sql(sql.cover_sql()), "qid", "snode") == rows(spatial.cover(forest.snodes, queries), "qid", "snode")
+
+
+def test_costs_of_plans(spark, forest, queries):
+    df, seen = measures.observed(search.scan_search(forest, queries))
+    n = len(df.collect())
+    assert seen.get["rows"] == n
+    assert measures.plan_cost(search.scan_search(forest, queries))["python"] == 0
+
+
+def test_readers_and_writers(spark, obs, tmp_path):
+    want = rows(obs, "t", "region_id", "object_id", "w")
+    for fmt in ("parquet", "orc", "json", "csv"):
+        path = str(tmp_path / fmt)
+        if fmt in ("parquet", "orc"):
+            carriers.write_observations(obs, path, 10, fmt)
+        else:
+            obs.write.format(fmt).save(path)
+        assert rows(carriers.read_observations(spark, path, fmt), "t", "region_id", "object_id", "w") == want
+
+
 def test_inner_nodes_are_ors(forest):
     up = forest.tnodes.filter("tlevel > 0").select("snode", "tlevel", "entry", *SPEC.words)
     down = forest.tnodes.select("snode", (F.col("tlevel") + 1).alias("tlevel"), F.col("page").alias("entry"), "top", *SPEC.words).filter("tlevel <= top")
