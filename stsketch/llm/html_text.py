@@ -38,7 +38,7 @@ SCOPES = frozenset("html body article section main div td th table ul ol dl bloc
 CONTAINERS = frozenset("html body article section main div td".split())
 #: Words in class, id, role and aria-label of elements that hold no main text.
 BOILERPLATE = re.compile(
-    r"(?:^|[\s_-])(?:nav|navbar|navigation|menu|menubar|breadcrumb|breadcrumbs|header|masthead|banner|footer|sidebar|side-bar|aside|widget|related|recommended|share|sharing|social|ad|ads|advert|adverts|advertisement|advertising|sponsor|sponsored|promo|promotion|cookie|cookies|consent|gdpr|notice|alert|popup|modal|overlay|newsletter|subscribe|subscription|signup|login|search|form|comment|comments|commentlist|disqus|discussion|replies|reply|respond|pagination|pager|toolbar|complementary|contentinfo|dialog|skip-link|copyright|disclaimer|byline-ads|toc)(?=$|[\s_-]|\d)",
+    r"(?:^|(?<!has)(?<!with)(?<!no)(?<!without)(?<!article)(?<!entry)(?<!post)[\s_-]|(?<=article)-(?!header)|(?<=entry)-(?!header)|(?<=post)-(?!header))(?:nav|navbar|navigation|menu|menubar|breadcrumb|breadcrumbs|header|masthead|banner|footer|sidebar|side-bar|aside|widget|related|recommended|share|sharing|social|ad|ads|advert|adverts|advertisement|advertising|sponsor|sponsored|promo|promotion|cookie|cookies|consent|gdpr|notice|alert|popup|modal|overlay|newsletter|subscribe|subscription|signup|login|search|form|comment|comments|commentlist|disqus|discussion|replies|reply|respond|pagination|pager|toolbar|complementary|contentinfo|dialog|skip-link|copyright|disclaimer|announcement|legal|paywall|interstitial|toast|toc)(?=$|[\s_-]|\d)",
     re.IGNORECASE,
 )
 MAIN = re.compile(r"(?:^|[\s_-])(?:article|main|content|post|entry|story|body-text|article-body|post-content|entry-content)(?=$|[\s_-]|\d)", re.IGNORECASE)
@@ -49,8 +49,9 @@ SIGMA, THRESHOLD = 1.5, 0.5
 class Blocks(HTMLParser):
     """Lines of text, from the parser's events."""
 
-    def __init__(self) -> None:
+    def __init__(self, by_name: bool = True) -> None:
         super().__init__(convert_charrefs=True)
+        self.by_name = by_name
         self.open: list[tuple[str, bool, int]] = []  # tag, within boilerplate, number of its container
         self.parents = [(-1, "", False)]  # of each container: its parent, its tag, named as main text
         self.lines: list[tuple[str, int, bool, int]] = []  # text, tags, boilerplate, container
@@ -82,7 +83,7 @@ class Blocks(HTMLParser):
         content = tag in ("article", "main") or (tag in CONTAINERS and bool(named) and bool(MAIN.search(named)))
         # A header that stands in an article holds its title; the page's own header doesn't.
         own_header = tag == "header" and not any(t in ("article", "main") for t, _, _ in self.open)
-        bad = bool(named) and tag not in ("html", "body", "article", "main") and bool(BOILERPLATE.search(named))
+        bad = self.by_name and bool(named) and tag not in ("html", "body", "article", "main") and bool(BOILERPLATE.search(named))
         off = off or hidden or tag in SKIPPED or own_header or bad
         if tag in CONTAINERS:
             self.parents.append((at, tag, content and not bad))
@@ -138,28 +139,32 @@ def region(p: Blocks, sigma: float, threshold: float) -> set[int]:
     ratios = [0.0 if off else len(text) / max(1, tags) for text, tags, off, _ in p.lines]
     level = smooth(ratios, sigma)
     bar = threshold * sum(level) / len(level)
-    best, now, mass = [], [], 0.0
+    clusters, now = [], []
     for i in [*range(len(level)), None]:
         if i is not None and level[i] > bar and not p.lines[i][2]:
             now.append(i)
             continue
         if i is not None and p.lines[i][2] and now and i + 1 < len(level) and not p.lines[i + 1][2]:
             continue  # a piece of boilerplate within the content doesn't end a cluster
-        if (m := sum(len(p.lines[k][0]) for k in now)) > mass:
-            best, mass = now, m
+        if now:
+            clusters.append((sum(len(p.lines[k][0]) for k in now), now))
         now = []
+    most = max((m for m, _ in clusters), default=0)
+    content = [i for m, c in clusters if 2 * m >= most for i in c]
+    mass = sum(len(p.lines[i][0]) for i in content)
     weight: dict[int, float] = {}
-    for i in best:
+    for i in content:
         at = p.lines[i][3]
         while at >= 0:
             weight[at] = weight.get(at, 0.0) + len(p.lines[i][0])
             at = p.parents[at][0]
-    # The innermost container that is marked as main text, else that holds four fifths of the cluster.
-    marked = [c for c, w in weight.items() if p.parents[c][2] and w >= 0.5 * mass]
-    outer = [c for c in marked if not any(a in marked for a in above(p, c))]
-    chosen = max(outer, default=None, key=lambda c: weight[c])
-    if chosen is None:
-        chosen = max((c for c, w in weight.items() if w >= 0.8 * mass), default=0)
+    # Of the containers that hold four fifths of the content: the outermost article, or main, or one so named; else the innermost.
+    holds = [c for c, w in weight.items() if w >= 0.8 * mass]
+    chosen = max(holds, default=0)
+    for fits in (lambda c: p.parents[c][1] == "article", lambda c: p.parents[c][1] == "main", lambda c: p.parents[c][2]):
+        if found := [c for c in holds if fits(c)]:
+            chosen = min(found)
+            break
     inner = {chosen}
     for c in range(chosen + 1, len(p.parents)):
         if p.parents[c][0] in inner:
@@ -167,19 +172,17 @@ def region(p: Blocks, sigma: float, threshold: float) -> set[int]:
     return inner
 
 
-def above(p: Blocks, c: int) -> Iterator[int]:
-    while (c := p.parents[c][0]) >= 0:
-        yield c
-
-
 def main_text(html: str | None, sigma: float = SIGMA, threshold: float = THRESHOLD) -> str:
     if not html:
         return ""
-    p = Blocks()
-    p.feed(html)
-    p.close()
-    p.end_line()
-    if not any(not off for _, _, off, _ in p.lines):
+    for by_name in (True, False):  # a page whose wrapper is named like boilerplate is read without names
+        p = Blocks(by_name)
+        p.feed(html)
+        p.close()
+        p.end_line()
+        if any(not off for _, _, off, _ in p.lines):
+            break
+    else:
         return ""
     inner = region(p, sigma, threshold)
     return "\n".join(text for text, _, off, at in p.lines if not off and at in inner)
