@@ -270,3 +270,46 @@ def test_pipeline(spark, sf001):
     for _, f in corpus_pipeline.STAGES:
         empty = f(spark, empty, sf001)
     assert empty.count() == 0
+
+
+@pytest.mark.parametrize(
+    ("page", "text"),
+    [
+        ('<body class="home"><div class="page has-sidebar"><div class="header">Site</div><div class="menu"><a>Home</a></div><div class="content"><div class="article-header"><h1>Title</h1></div><div class="s"><p>First part has a good deal of text, more than enough here.</p></div><p>x</p><div class="s"><p>Second part also has a good deal of text, more than enough.</p></div></div><div class="sidebar">Side text that is long enough to count</div><div class="comments"><p>A reader says something long enough to count</p></div></div>', "Title\nFirst part has a good deal of text, more than enough here.\nx\nSecond part also has a good deal of text, more than enough."),
+        ('<div><p>Just a paragraph of text here</p><p>another</p></div><div id="footer">c</div>', "Just a paragraph of text here\nanother"),
+        ('<div class="sidebar"><p>Only text</p></div>', "Only text"),
+        ('<main><article><header><h1>T</h1></header><p>Hello world this is the story.</p><section class="comments"><article><p>comment</p></article></section></article><aside>more</aside></main>', "T\nHello world this is the story."),
+        ("<table><tr><td>a<td>b<tr><td>c</table>", "a\nb\nc"),
+        ("<p>a&nbsp;b &lt;x&gt; &#233;</p><p>c", "a b <x> é\nc"),
+        ("<div>text one<div>text two</div>text three</div>", "text one\ntext two\ntext three"),
+    ],
+)
+def test_html_shapes(page, text):
+    assert html_text.main_text(page) == text
+
+
+def test_one_more_shard_moves_its_share(spark):
+    ids = spark.range(20_000).withColumnRenamed("id", "doc_id")
+    for n in (1, 7, 100, 5000):
+        moved = ids.withColumn("j", sharding.jump_shards(F.col("doc_id"), n)).select("doc_id", "j.*")
+        rows = moved.filter("shard <> grown").collect()
+        assert all(r.grown == n for r in rows)
+        assert abs(len(rows) / 20_000 - 1 / (n + 1)) < 0.02
+        assert moved.filter(f"shard < 0 OR shard >= {n}").count() == 0
+    got = {r.doc_id: r.j.shard for r in ids.withColumn("j", sharding.jump_shards(F.col("doc_id"), 5000)).filter("doc_id % 97 = 0").collect()}
+    assert got == {i: brute.jump(i, 5000) for i in got}
+
+
+def test_written_shards(spark, docs, tmp_path):
+    sharding.write_shards(sharding.assign_shards(docs, 4), str(tmp_path / "s"))
+    back = spark.read.parquet(str(tmp_path / "s"))
+    assert back.count() == docs.count() and back.select("shard").distinct().count() == 4
+
+
+def test_repeated_rows_of_one_id(spark):
+    rows = [(1, "a b c d e f g", "s")] * 300 + [(1, "other words here now", "s"), (2, "x y", None)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    assert mixing.mix_table(df).count() == 302
+    assert sharding.shard_table(df).count() == 302
+    assert simhash.keep_one(df).count() == 2
+    assert linededup.dedup_lines(df).filter("n_dropped > 0").count() == 0
