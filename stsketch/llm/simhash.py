@@ -197,9 +197,14 @@ def keep_one(docs: DataFrame, **params) -> DataFrame:
     found = near_duplicates(docs, **params)
     stay = found.filter("doc_id = component_id").select(F.col("doc_id").alias("__stay")).distinct()
     cols = [F.col(f"`{c}`") for c in docs.columns]
-    out = docs.join(stay, F.col("doc_id") == F.col("__stay"), "left_semi").select(*cols)
-    repeated = out.groupBy("doc_id").agg(F.count(F.lit(1)).alias("n"), F.min(F.xxhash64("text")).alias("h")).filter("n > 1").select(F.col("doc_id").alias("__id"), F.col("h").alias("__h"))
+    # texts are dealt out once, here
+    out = cut(docs.join(stay, F.col("doc_id") == F.col("__stay"), "left_semi").select(*cols), "kept")
+    nulls = docs.filter(F.col("doc_id").isNull()).select(*cols)
+    repeated = out.groupBy("doc_id").agg(F.count(F.lit(1)).alias("n"), F.min(F.xxhash64("text")).alias("__h")).filter("n > 1").select(F.col("doc_id").alias("__id"), "__h")
+    repeated = cut(repeated, "repeated-ids")
+    if repeated.isEmpty():
+        return out.unionByName(nulls)
     ids = out.join(repeated, F.col("doc_id") == F.col("__id"), "left")
     lone = ids.filter(F.col("__id").isNull()).select(*cols)
     many = ids.filter(F.col("__id").isNotNull() & (F.xxhash64("text") == F.col("__h"))).select(*cols).dropDuplicates(["doc_id"])
-    return lone.unionByName(many).unionByName(docs.filter(F.col("doc_id").isNull()).select(*cols))
+    return lone.unionByName(many).unionByName(nulls)
