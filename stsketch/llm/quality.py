@@ -134,25 +134,32 @@ def holds(rule: Rule, x: np.ndarray) -> np.ndarray:
     return out
 
 
-def lasso(m: np.ndarray, y: np.ndarray, penalty: float, w: np.ndarray, b: float, rounds: int) -> tuple[np.ndarray, float]:
+def patterns(m: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The distinct rows of a 0/1 matrix, how often each stands, and with how many labels of 1."""
+    _, first, which = np.unique(np.packbits(m, axis=1), axis=0, return_index=True, return_inverse=True)
+    which = which.reshape(-1)
+    return m[first].astype(np.float32), np.bincount(which, minlength=len(first)).astype(np.float32), np.bincount(which, y, len(first)).astype(np.float32)
+
+
+def lasso(m: np.ndarray, times: np.ndarray, hits: np.ndarray, penalty: float, w: np.ndarray, b: float, rounds: int) -> tuple[np.ndarray, float]:
     """Logistic regression with an L1 penalty by accelerated proximal gradient steps."""
-    n = len(y)
-    step = 4.0 / (1.0 + (m.sum(axis=1) + 1).mean())
+    n = times.sum()
+    step = np.float32(4.0 / (1.0 + (times @ (m.sum(axis=1) + 1)) / n))
     v, vb, t = w.copy(), b, 1.0
     for _ in range(rounds):
-        r = 1 / (1 + np.exp(-(m @ v + vb))) - y
-        nw = v - step * (m.T @ r) / n
-        nw = np.sign(nw) * np.maximum(np.abs(nw) - step * penalty, 0)
-        nb = vb - step * r.mean()
+        r = (times / (1 + np.exp(-(m @ v + np.float32(vb)))) - hits) / n
+        nw = v - step * (m.T @ r)
+        nw = np.sign(nw) * np.maximum(np.abs(nw) - step * np.float32(penalty), 0)
+        nb = vb - float(step) * float(r.sum())
         nt = (1 + np.sqrt(1 + 4 * t * t)) / 2
-        v, vb = nw + (t - 1) / nt * (nw - w), nb + (t - 1) / nt * (nb - b)
+        v, vb = nw + np.float32((t - 1) / nt) * (nw - w), nb + (t - 1) / nt * (nb - b)
         w, b, t = nw, nb, nt
     return w, b
 
 
-def log_loss(m: np.ndarray, y: np.ndarray, w: np.ndarray, b: float) -> float:
-    z = m @ w + b
-    return float(np.mean(np.logaddexp(0, z) - y * z))
+def log_loss(m: np.ndarray, times: np.ndarray, hits: np.ndarray, w: np.ndarray, b: float) -> float:
+    z = m @ w + np.float32(b)
+    return float((times @ np.logaddexp(0, z) - hits @ z) / times.sum())
 
 
 Model = tuple[list[tuple[Rule, float]], float]
@@ -167,20 +174,22 @@ def fit_rules(x: np.ndarray, y: np.ndarray, trees: int = 40, depth: int = 3, rat
     m = np.stack([holds(r, x) for r in rules], axis=1) if rules else np.zeros((len(y), 0), bool)
     _, unique = np.unique(np.packbits(m, axis=0), axis=1, return_index=True)
     rules = [rules[i] for i in sorted(unique)]
-    m = m[:, sorted(unique)].astype(np.float32)
+    m = m[:, sorted(unique)]
     test = np.arange(len(y)) % 5 == 0
+    train, check, whole = patterns(m[~test], y[~test]), patterns(m[test], y[test]), patterns(m, y)
     b0 = float(np.log(y.mean() / (1 - y.mean())))
-    top = float(np.abs(m.T @ (y.mean() - y)).max() / len(y)) if rules else 0.0
+    top = float(np.abs(whole[0].T @ (whole[1] * y.mean() - whole[2])).max() / len(y)) if rules else 0.0
     path = top * np.geomspace(0.5, 0.0005, 8)
-    w, b, best = np.zeros(len(rules)), b0, (np.inf, path[0])
+    none = np.zeros(len(rules), np.float32)
+    w, b, best = none, b0, (np.inf, path[0])
     for penalty in path:
-        w, b = lasso(m[~test], y[~test], penalty, w, b, 150)
-        loss = log_loss(m[test], y[test], w, b)
+        w, b = lasso(*train, penalty, w, b, 150)
+        loss = log_loss(*check, w, b)
         if loss < best[0] * 0.995:
             best = (loss, penalty)
-    w, b = np.zeros(len(rules)), b0
+    w, b = none, b0
     for penalty in path[path >= best[1]]:
-        w, b = lasso(m, y, penalty, w, b, 250)
+        w, b = lasso(*whole, penalty, w, b, 250)
     return [(r, float(v)) for r, v in zip(rules, w, strict=True) if v], float(b)
 
 
