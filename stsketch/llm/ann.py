@@ -115,6 +115,24 @@ def exact_scores(x: np.ndarray, q: np.ndarray) -> np.ndarray:
     return np.cumsum(x * q, axis=1)[:, -1]
 
 
+def best_of(ids: np.ndarray, vs: np.ndarray, asked: np.ndarray, qs: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The ``k`` best of each query: its id, theirs, and exact scores, ties to the smaller id."""
+    s = qs @ vs.T
+    s[asked[:, None] == ids[None, :]] = -np.inf
+    bar = np.full((len(asked), 1), -np.inf)
+    if len(ids) > k:
+        # equal vectors may differ in the last place here: all that could be among the best are scored exactly
+        bar = np.partition(s, len(ids) - k, axis=1)[:, [len(ids) - k]]
+        bar = np.where(np.isfinite(bar), bar - 1e-9 * np.maximum(1.0, np.abs(bar)), bar)
+    row, col = np.nonzero((s >= bar) & (s > -np.inf))
+    exact = np.concatenate([exact_scores(vs[col[i : i + 65_536]], qs[row[i : i + 65_536]]) for i in range(0, len(row), 65_536)] or [np.zeros(0)])
+    order = np.lexsort((ids[col], -exact, row))
+    row, col, exact = row[order], col[order], exact[order]
+    first = np.searchsorted(row, row)  # where the query's own begin
+    take = np.arange(len(row)) - first < k
+    return asked[row[take]], ids[col[take]], exact[take]
+
+
 def usable(vectors: DataFrame, vector: str) -> DataFrame:
     """``vec_id, v``: the vectors that take part."""
     v = F.col(vector)
@@ -188,25 +206,16 @@ def search(
     queries = asked.join(split, "leaf").select("leaf", both("nv").alias("vb"), F.pmod(F.xxhash64("query_id"), F.col("nq")).cast("int").alias("qb"), "query_id", "q")
 
     def block(left: pa.Table, right: pa.Table) -> pa.Table:
-        out: list[list] = [[], [], []]
+        found = [(np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0))]
         if left.num_rows and right.num_rows:
             ids = left.column("vec_id").to_numpy()
             vs = np.asarray(left.column("v").combine_chunks().flatten()).reshape(len(ids), -1)
-            qs = np.asarray(right.column("q").combine_chunks().flatten()).reshape(right.num_rows, -1)
-            for i, query in enumerate(right.column("query_id").to_pylist()):
-                s = vs @ qs[i]
-                s[ids == query] = -np.inf
-                take = np.flatnonzero(s > -np.inf)
-                if len(take) > k:
-                    # equal vectors may differ in the last place here: all that could be among the best are scored exactly
-                    bar = np.partition(s, len(s) - k)[len(s) - k]
-                    take = np.flatnonzero(s >= bar - 1e-9 * max(1.0, abs(bar)))
-                exact = exact_scores(vs[take], qs[i])
-                best = np.lexsort((ids[take], -exact))[:k]
-                out[0] += [query] * len(best)
-                out[1] += ids[take][best].tolist()
-                out[2] += exact[best].tolist()
-        return pa.table({"query_id": pa.array(out[0], pa.int64()), "vec_id": pa.array(out[1], pa.int64()), "score": pa.array(out[2], pa.float64())})
+            asked = right.column("query_id").to_numpy()
+            qs = np.asarray(right.column("q").combine_chunks().flatten()).reshape(len(asked), -1)
+            for at in range(0, len(asked), 64):
+                found.append(best_of(ids, vs, asked[at : at + 64], qs[at : at + 64], k))
+        ids, near, scores = (np.concatenate(c) for c in zip(*found, strict=True))
+        return pa.table({"query_id": pa.array(ids), "vec_id": pa.array(near), "score": pa.array(scores)})
 
     keys = ["leaf", "vb", "qb"]
     found = rows.groupBy(*keys).cogroup(queries.groupBy(*keys)).applyInArrow(block, "query_id long, vec_id long, score double")
