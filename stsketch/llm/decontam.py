@@ -34,7 +34,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import ascii_lower, cut
+from .common import ascii_lower, cut, sha256
 
 WORD = r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
 SHINGLE = 5
@@ -150,7 +150,12 @@ def contamination(docs: DataFrame, items: DataFrame, window: int = 10, max_looku
 
 
 def clean(docs: DataFrame, items: DataFrame, window: int = 10) -> DataFrame:
-    """The rows of ``docs`` in which no window occurs; same columns."""
+    """The rows of ``docs`` in which no window occurs; same columns.
+
+    Whether one occurs depends on the text alone, so rows go by their text's
+    hash: ids may be null or shared.
+    """
     cols = [F.col(f"`{c}`") for c in docs.columns]
-    hit = contamination(docs, items, window).filter("contaminated").select(F.col("doc_id").alias("__hit")).distinct()
-    return docs.join(hit, F.col("doc_id").eqNullSafe(F.col("__hit")), "left_anti").select(*cols)
+    digest = sha256(F.coalesce(F.col("text"), F.lit("")))
+    hit = contamination(docs.select(digest.alias("doc_id"), "text"), items, window).filter("contaminated").select(F.col("doc_id").alias("__hit")).distinct()
+    return docs.join(hit, digest == F.col("__hit"), "left_anti").select(*cols)
