@@ -4,9 +4,11 @@ Standard-library parser events build lines (blocks) of text, each with the tags
 that stand in it and the elements around it. The ratio of text to tags of each
 line is smoothed with a Gaussian; a threshold divides the lines into those of
 content and others, and neighbouring content lines form clusters. The cluster
-with the most text names the content region: the innermost container element
-that holds most of it. All lines of that region that stand in no boilerplate
-element are the main text, short ones too.
+with the most text, and those of half its text or more, name the content region:
+an article, main or so named element that holds most of it, else the innermost
+container that holds all of it. All lines of that region that stand in no
+boilerplate element are the main text, short ones too; unless an article or main
+element bounds it, so are content lines outside and their containers.
 
 Defined cases: a null or empty page has an empty text; a page without any tag
 is its own text; unclosed and misnested tags end with the element that holds
@@ -49,9 +51,9 @@ SIGMA, THRESHOLD = 1.5, 0.5
 class Blocks(HTMLParser):
     """Lines of text, from the parser's events."""
 
-    def __init__(self, by_name: bool = True) -> None:
+    def __init__(self, by_name: bool = True, skip_forms: bool = True) -> None:
         super().__init__(convert_charrefs=True)
-        self.by_name = by_name
+        self.by_name, self.skip_forms, self.forms = by_name, skip_forms, 0
         self.open: list[tuple[str, bool, int]] = []  # tag, within boilerplate, number of its container
         self.parents = [(-1, "", False)]  # of each container: its parent, its tag, named as main text
         self.lines: list[tuple[str, int, bool, int]] = []  # text, tags, boilerplate, container
@@ -84,7 +86,8 @@ class Blocks(HTMLParser):
         # A header that stands in an article holds its title; the page's own header doesn't.
         own_header = tag == "header" and not any(t in ("article", "main") for t, _, _ in self.open)
         bad = self.by_name and bool(named) and tag not in ("html", "body", "article", "main") and bool(BOILERPLATE.search(named))
-        off = off or hidden or tag in SKIPPED or own_header or bad
+        self.forms += tag == "form"
+        off = off or hidden or (tag in SKIPPED and (self.skip_forms or tag != "form")) or own_header or bad
         if tag in CONTAINERS:
             self.parents.append((at, tag, content and not bad))
             at = len(self.parents) - 1
@@ -134,8 +137,8 @@ def smooth(values: list[float], sigma: float) -> list[float]:
     return out
 
 
-def region(p: Blocks, sigma: float, threshold: float) -> set[int]:
-    """The containers of the content region: the one chosen and all within it."""
+def region(p: Blocks, sigma: float, threshold: float) -> tuple[set[int], set[int]]:
+    """The containers of the content region, the one chosen and all within it, and content lines outside them."""
     ratios = [0.0 if off else len(text) / max(1, tags) for text, tags, off, _ in p.lines]
     level = smooth(ratios, sigma)
     bar = threshold * sum(level) / len(level)
@@ -158,34 +161,65 @@ def region(p: Blocks, sigma: float, threshold: float) -> set[int]:
         while at >= 0:
             weight[at] = weight.get(at, 0.0) + len(p.lines[i][0])
             at = p.parents[at][0]
-    # Of the containers that hold four fifths of the content: the outermost article, or main, or one so named; else the innermost.
+    # The outermost article, or main, or container named as main text that holds four fifths of the content; else the innermost that holds all of it.
     holds = [c for c, w in weight.items() if w >= 0.8 * mass]
-    chosen = max(holds, default=0)
-    for fits in (lambda c: p.parents[c][1] == "article", lambda c: p.parents[c][1] == "main", lambda c: p.parents[c][2]):
+    chosen, marked = max((c for c, w in weight.items() if w == mass), default=0), False
+    for fits, sure in ((lambda c: p.parents[c][1] == "article", True), (lambda c: p.parents[c][1] == "main", True), (lambda c: p.parents[c][2], False)):
         if found := [c for c in holds if fits(c)]:
-            chosen = min(found)
+            chosen, marked = min(found), sure
             break
-    inner = {chosen}
-    for c in range(chosen + 1, len(p.parents)):
+    inner = within(p, {chosen})
+    if marked:
+        return inner, set()
+    # No element says where the text ends: content outside belongs to it, with the rest of its own container.
+    above, at = set(), chosen
+    while at >= 0:
+        above.add(at)
+        at = p.parents[at][0]
+    outside = [i for _, c in clusters for i in c if p.lines[i][3] not in inner]
+    return within(p, {chosen} | ({p.lines[i][3] for i in outside} - above)), set(outside)
+
+
+def within(p: Blocks, inner: set[int]) -> set[int]:
+    """The given containers and all within them."""
+    inner = set(inner)
+    for c in range(min(inner) + 1, len(p.parents)):
         if p.parents[c][0] in inner:
             inner.add(c)
     return inner
 
 
+def kept_chars(p: Blocks) -> int:
+    return sum(len(text) for text, _, off, _ in p.lines if not off)
+
+
+def read(html: str, by_name: bool) -> Blocks:
+    """The page's lines; a form that holds nearly all text is a wrapper, not a form."""
+    p = Blocks(by_name)
+    p.feed(html)
+    p.close()
+    p.end_line()
+    if p.forms:
+        wrapped = Blocks(by_name, skip_forms=False)
+        wrapped.feed(html)
+        wrapped.close()
+        wrapped.end_line()
+        if kept_chars(p) < 0.1 * kept_chars(wrapped):
+            return wrapped
+    return p
+
+
 def main_text(html: str | None, sigma: float = SIGMA, threshold: float = THRESHOLD) -> str:
     if not html:
         return ""
     for by_name in (True, False):  # a page whose wrapper is named like boilerplate is read without names
-        p = Blocks(by_name)
-        p.feed(html)
-        p.close()
-        p.end_line()
+        p = read(html, by_name)
         if any(not off for _, _, off, _ in p.lines):
             break
     else:
         return ""
-    inner = region(p, sigma, threshold)
-    return "\n".join(text for text, _, off, at in p.lines if not off and at in inner)
+    inner, outside = region(p, sigma, threshold)
+    return "\n".join(text for i, (text, _, off, at) in enumerate(p.lines) if not off and (at in inner or i in outside))
 
 
 def extract(pages: DataFrame, sigma: float = SIGMA, threshold: float = THRESHOLD) -> DataFrame:
