@@ -186,12 +186,14 @@ def search(
     vector_blocks = {leaf: -(-n // block_rows) for leaf, n in sizes.items()}
 
     def to_visits(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        from itertools import islice
-
         for b in batches:
             ids, leaves, at = [], [], []
             for i, v in enumerate(b.column(1)):
-                for leaf in islice(shared.value.visits(np.array(v.as_py())), visits):
+                held = 0  # the query's own row is one of them at most
+                for n, leaf in enumerate(shared.value.visits(np.array(v.as_py()))):
+                    if n >= visits and held > k:
+                        break
+                    held += sizes.get(leaf, 0)
                     at.append(i)
                     leaves.append(leaf)
             ids = b.column(0).take(pa.array(at, pa.int64()))
