@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
+import contextlib
 import tempfile
 import uuid
+from collections.abc import Iterator
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -19,26 +21,45 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that the driver and all executors share.
+    """The folder that the driver and all executors share: ``spark.checkpoint.dir``.
 
-    Taken from ``spark.checkpoint.dir``; where the session sets none (tests on
-    one machine), a temporary folder is set once for the whole context.
+    Where the session sets none, a temporary folder is set once for the whole
+    context, but on one machine only: elsewhere that is an error, as executors
+    would write to disks of their own.
     """
-    at = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
+    sc = spark.sparkContext
+    at = spark.conf.get("spark.checkpoint.dir", None) or sc.getCheckpointDir()
     if not at:
-        spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="stsketch-"))
-        at = spark.sparkContext.getCheckpointDir()
+        if not sc.master.startswith("local") or sc.master.startswith("local-cluster"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        sc.setCheckpointDir(tempfile.mkdtemp(prefix="stsketch-"))
+        at = sc.getCheckpointDir()
     return at.rstrip("/")
 
 
-def cut(df: DataFrame, name: str) -> DataFrame:
+_scratch: list[str] = []
+
+
+@contextlib.contextmanager
+def scratch(spark: SparkSession) -> Iterator[None]:
+    """Tables that ``cut`` writes in this block, but those to ``keep``, go at its end."""
+    _scratch.append(f"{shared_dir(spark)}/stsketch-{uuid.uuid4().hex}")
+    try:
+        yield
+    finally:
+        at = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(_scratch.pop())
+        at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
+
+
+def cut(df: DataFrame, name: str, keep: bool = False) -> DataFrame:
     """``df`` written as Parquet into the shared folder and read again.
 
     Ends the lineage: what follows neither recomputes ``df`` nor needs the
-    executors that made it.
+    executors that made it. ``keep``: it outlives the innermost ``scratch``.
     """
     spark = df.sparkSession
-    path = f"{shared_dir(spark)}/stsketch-{name}-{uuid.uuid4().hex}"
+    inside = _scratch[:-1] if keep else _scratch
+    path = f"{inside[-1] if inside else shared_dir(spark)}/stsketch-{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
