@@ -5,10 +5,10 @@ shingles of ``SHINGLE`` words (a shorter window is one shingle). A window
 occurs in a document only if all its shingles do, so its prefix under any
 order is one shingle.
 
-1. One scan of the documents turns words into shingle hashes and keeps, within
-   the row, the positions of those that occur in the benchmark (a set lookup,
-   after which everything is as small as the overlap), each with the words
-   around it.
+1. One scan of the documents turns words into shingle hashes and keeps the
+   positions of those that occur in the benchmark (a broadcast semi-join in the
+   same generated stage, after which everything is as small as the overlap),
+   each with the words around it.
 2. Counts of these over all documents order shingles by rarity; each window's
    prefix is its rarest shingle.
 3. Positions are joined with prefixes by shingle. The positional bound is that
@@ -20,7 +20,8 @@ order is one shingle.
 Only DataFrame functions are used. The lookup set has one hash for each
 shingle of the benchmark; over ``max_lookup`` of them, hashes are cut to as
 many bits as keep the set within that bound, which passes more positions on to
-the join, never fewer.
+the join, never fewer. Whether a document is kept by ``clean`` depends on its
+text alone, so rows go by their text's hash: ids may be null or shared.
 
 Defined cases: a null text has no words; a null ``doc_id`` is a document like
 any other, and repeated rows are documents of their own; items without words
@@ -34,7 +35,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import ascii_lower, cut, sha256
+from .common import ascii_lower, cut, scratch, sha256
 
 WORD = r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
 SHINGLE = 5
@@ -64,59 +65,43 @@ def windows(items: DataFrame, window: int = 10) -> DataFrame:
     return each.withColumn("shingles", grams).withColumn("size", F.least(F.col("n"), F.lit(SHINGLE)))
 
 
-def lookup(known: list[tuple[int, int]], max_lookup: int) -> tuple[dict[int, list[int]], int]:
-    """Hashes by shingle size, cut to the number of low bits that is also given."""
-    bits = 64
-    if len(known) > max_lookup:
-        bits = max_lookup.bit_length() - 1
-    low = (1 << bits) - 1
-    by: dict[int, set[int]] = {}
-    for size, h in known:
-        by.setdefault(size, set()).add(h if bits == 64 else h & low)
-    return {k: sorted(v) for k, v in sorted(by.items())}, bits
+def around(size: Column, reach: Column) -> Column:
+    """The words of a place as far as any window that holds its shingle reaches."""
+    return F.slice("w", F.greatest(F.col("p") - reach, F.lit(1)), F.least(F.col("p") - 1, reach) + size + reach)
 
 
-def around(size: int, reach: int):
-    """What is kept of a place: its shingle, and the words as far as any window that holds it reaches."""
+def positions(docs: DataFrame, known: DataFrame, sizes: list[int], bits: int, window: int) -> DataFrame:
+    """``row, doc_id, n_words, p, size, h, around``: the places of benchmark shingles; and for each document a place 0.
 
-    def place(p: Column) -> Column:
-        near = F.slice(F.col("w"), F.greatest(p - reach, F.lit(1)), F.least(p - 1, F.lit(reach)) + size + reach)
-        return F.struct(F.lit(size).alias("size"), F.element_at(f"g{size}", p).alias("h"), p.alias("p"), near.alias("around"))
-
-    return place
-
-
-def positions(docs: DataFrame, by_size: dict[int, list[int]], bits: int, window: int) -> DataFrame:
-    """``row, doc_id, n_words, found``: the places of benchmark shingles, with the words around them."""
-    named = docs.select("doc_id", words(F.col("text")).alias("w"))
-    found = []
-    for size, hashes in by_size.items():
-        named = named.withColumn(f"g{size}", shingle_hashes(F.col("w"), size))
-        key = "h" if bits == 64 else f"h & {(1 << bits) - 1}"
-        known = ",".join(f"{h}L" if h > -(2**63) else "bigint('-9223372036854775808')" for h in hashes)
-        places = F.expr(f"array_compact(transform(g{size}, (h, i) -> CASE WHEN ({key}) IN ({known}) THEN i + 1 END))")
-        found.append(F.transform(places, around(size, window - size)))
-    empty = F.array().cast("array<struct<size:int,h:bigint,p:int,around:array<string>>>")
-    all_found = F.concat(*found).cast("array<struct<size:int,h:bigint,p:int,around:array<string>>>") if found else empty
-    return named.select(F.monotonically_increasing_id().alias("row"), "doc_id", F.size("w").cast("long").alias("n_words"), all_found.alias("found"))
+    Words are exploded, hashed with those that follow them and looked up in one
+    generated stage; what isn't in ``known`` (hashes cut to ``bits``) never leaves it.
+    """
+    named = docs.select(F.monotonically_increasing_id().alias("row"), "doc_id", words(F.col("text")).alias("w"))
+    each = named.select("row", "doc_id", "w", F.size("w").alias("n_words"), F.posexplode(F.concat(F.array(F.lit("")), "w")).alias("p", "word"))
+    after = [F.get("w", F.col("p") + k) for k in range(max(sizes, default=1) - 1)]
+    hashes = [F.when((F.col("p") > 0) & (F.col("p") + size - 1 <= F.col("n_words")), F.xxhash64("word", *after[: size - 1])) for size in sizes]
+    if len(sizes) == 1:
+        each = each.select("row", "doc_id", "w", "n_words", "p", F.lit(sizes[0]).alias("size"), hashes[0].alias("h"))
+    else:
+        of_size = F.explode(F.array(*[F.struct(F.lit(size).alias("size"), h.alias("h")) for size, h in zip(sizes or [1], hashes or [F.lit(None).cast("long")], strict=True)]))
+        each = each.select("row", "doc_id", "w", "n_words", "p", of_size.alias("s")).select("row", "doc_id", "w", "n_words", "p", "s.size", "s.h")
+        each = each.filter((F.col("p") > 0) | (F.col("size") == (sizes or [1])[0]))
+    low = F.col("h") if bits == 64 else F.col("h").bitwiseAND(F.lit((1 << bits) - 1))
+    each = each.withColumn("key", F.when(F.col("p") == 0, F.lit(-1).cast("long")).otherwise(low))
+    known = known.select(low.alias("key")).union(docs.sparkSession.range(1).select(F.lit(-1).cast("long"))).distinct()
+    found = each.join(F.broadcast(known), "key", "left_semi")  # a bounded number of longs
+    return found.select("row", "doc_id", F.col("n_words").cast("long").alias("n_words"), "p", "size", "h", F.when(F.col("p") > 0, around(F.col("size"), window - F.col("size"))).alias("around"))
 
 
 def occurrences(docs: DataFrame, items: DataFrame, window: int = 10, max_lookup: int = MAX_LOOKUP) -> tuple[DataFrame, DataFrame]:
     """All rows as ``row, doc_id, n_words``, and where windows occur: ``row, start, n, items`` (start from 1)."""
     wins = cut(windows(items, window), "windows")
-    known = wins.select("size", F.explode("shingles").alias("h")).distinct()
-    n = known.count()
-    if n <= max_lookup:
-        pairs = [tuple(r) for r in known.collect()]
-        by_size, bits = lookup(pairs, max_lookup)
-    else:
-        bits = max_lookup.bit_length() - 1
-        low = known.select("size", F.col("h").bitwiseAND(F.lit((1 << bits) - 1)).alias("h")).distinct()
-        by_size: dict[int, list[int]] = {}
-        for r in low.collect():  # at most SHINGLE times max_lookup
-            by_size.setdefault(r[0], []).append(r[1])
-    at = cut(positions(docs, by_size, bits, window), "positions")
-    each = at.select("row", "n_words", F.explode("found").alias("e")).select("row", "n_words", "e.*")
+    known = cut(wins.select("size", F.explode("shingles").alias("h")).distinct(), "shingles")
+    by_size = {r["size"]: r.n for r in known.groupBy("size").agg(F.count(F.lit(1)).alias("n")).collect()}  # SHINGLE rows at most
+    n = sum(by_size.values())
+    bits = 64 if n <= max_lookup else max_lookup.bit_length() - 1
+    at = cut(positions(docs, known, sorted(by_size), bits, window), "positions")
+    each = at.filter("p > 0").drop("doc_id")
     small = n <= BROADCAST_ROWS
     hint = F.broadcast if small else (lambda d: d)
     spots = each.join(hint(known), ["size", "h"], "left_semi") if bits < 64 else each
@@ -130,12 +115,16 @@ def occurrences(docs: DataFrame, items: DataFrame, window: int = 10, max_lookup:
     reach = F.lit(window) - F.col("size")
     first = F.col("p") - F.least(F.col("p") - 1, reach)
     same = F.slice("around", F.col("start") - first + 1, F.col("n")) == F.col("w")
-    return at.drop("found"), cand.filter(same).select("row", "start", "n", "items")
+    return at.filter("p = 0").select("row", "doc_id", "n_words"), cand.filter(same).select("row", "start", "n", "items")
 
 
 def contamination(docs: DataFrame, items: DataFrame, window: int = 10, max_lookup: int = MAX_LOOKUP) -> DataFrame:
     """``doc_id, n_words, n_hit, n_items, items, contaminated`` for every row of ``docs``."""
-    rows, found = occurrences(docs, items, window, max_lookup)
+    with scratch(docs.sparkSession):
+        return cut(by_document(*occurrences(docs, items, window, max_lookup)), "contamination", keep=True)
+
+
+def by_document(rows: DataFrame, found: DataFrame) -> DataFrame:
     by_row = found.groupBy("row").agg(F.array_sort(F.collect_set(F.struct("start", "n"))).alias("spans"), F.array_distinct(F.flatten(F.collect_set("items"))).alias("items"))
     # spans in order of start: each adds the words after the end reached so far
     zero = F.struct(F.lit(0).cast("long").alias("hit"), F.lit(0).alias("end"))
@@ -157,5 +146,9 @@ def clean(docs: DataFrame, items: DataFrame, window: int = 10) -> DataFrame:
     """
     cols = [F.col(f"`{c}`") for c in docs.columns]
     digest = sha256(F.coalesce(F.col("text"), F.lit("")))
-    hit = contamination(docs.select(digest.alias("doc_id"), "text"), items, window).filter("contaminated").select(F.col("doc_id").alias("__hit")).distinct()
+    with scratch(docs.sparkSession):
+        rows, found = occurrences(docs.select(digest.alias("doc_id"), "text"), items, window)
+        hit = rows.join(found.select("row").distinct(), "row", "left_semi").select(F.col("doc_id").alias("__hit")).distinct()
+        hit = cut(hit, "contaminated", keep=True)
+    hit = F.broadcast(hit) if hit.count() <= BROADCAST_ROWS else hit
     return docs.join(hit, digest == F.col("__hit"), "left_anti").select(*cols)
