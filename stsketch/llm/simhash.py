@@ -10,7 +10,8 @@
    segments. A pair within Manhattan distance d differs in at most d groups, so
    it agrees wholly in at least groups - d of them: each choice of that many
    groups is one grid, a cell is the counts there, and every link's ends share
-   a cell of one grid at least. No pair of cells has to be probed.
+   a cell of one grid at least. No pair of cells has to be probed. More
+   fingerprints are dealt into more groups, so that cells stay small.
 4. Within a cell the links are verified exactly, on the fingerprints. A cell is
    searched breadth first from seed to seed: each fingerprint taken from the
    queue is compared with those not reached yet, and only the links that reach
@@ -29,6 +30,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from itertools import combinations
+from math import comb
 
 import numpy as np
 import pandas as pd
@@ -37,9 +39,11 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, parts
+from .common import cut, parts, scratch
 
 SEGMENTS, SEGMENT_BITS = 32, 2
+#: What dealing a fingerprint into one grid costs, in comparisons of two fingerprints.
+DEALING = 100
 #: Shingles hashed at a time, which bounds the memory of very long texts.
 CHUNK = 65_536
 
@@ -114,7 +118,7 @@ def reach(fps: np.ndarray, nodes: np.ndarray, distance: int) -> Iterator[tuple[i
                 rest = rest[~near]
 
 
-def links(nodes: DataFrame, distance: int = 4, groups: int = 7) -> DataFrame:
+def links(nodes: DataFrame, distance: int, groups: int) -> DataFrame:
     """``a, b``: links that connect all fingerprints within ``distance``, from ``node, fp`` (fp distinct)."""
     counts = nodes.select("node", "fp", packed_counts(F.col("fp")).alias("v"))
     cells = F.array(*[F.struct(F.lit(k).alias("grid"), F.col("v").bitwiseAND(F.lit(signed(m))).alias("cell")) for k, m in enumerate(grids(distance, groups))])
@@ -151,20 +155,21 @@ def links(nodes: DataFrame, distance: int = 4, groups: int = 7) -> DataFrame:
     return dealt.mapInPandas(run, "a long, b long")
 
 
+def stars(links: DataFrame) -> bool:
+    """Each greater end ``u`` has one smaller end ``v``, which has none itself."""
+    ends = links.select(F.col("u").alias("k"), F.lit(1).alias("up"), F.lit(0).alias("down")).union(links.select("v", F.lit(0), F.lit(1)))
+    return ends.groupBy("k").agg(F.sum("up").alias("up"), F.max("down").alias("down")).filter("up > 1 OR (up > 0 AND down > 0)").isEmpty()
+
+
 def components(edges: DataFrame) -> DataFrame:
     """``node, component`` for every node of ``edges`` (``a, b``): the smallest node it is connected with.
 
-    Large and small star contractions take turns until the links no longer
-    change; each keeps the components and moves links towards the smallest
+    Large and small star contractions take turns until all links form stars;
+    each keeps the components and moves links towards the smallest
     node. A star's centre is found by a minimum with map-side combine.
     """
     now = cut(edges.select(F.least("a", "b").alias("v"), F.greatest("a", "b").alias("u")).filter("u <> v").distinct(), "links")
-    seen = None
-    while True:
-        mark = now.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
-        if tuple(mark) == seen or not mark[0]:
-            break
-        seen = tuple(mark)
+    while not stars(now):
         both = now.select("u", "v").union(now.select(F.col("v"), F.col("u")))
         least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
         large = both.filter("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u <> v").distinct()
@@ -172,39 +177,34 @@ def components(edges: DataFrame) -> DataFrame:
         least = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u <> v")
         now = cut(small.union(least.select("u", F.col("m").alias("v"))).distinct(), "small-star")
-    members = now.groupBy("u").agg(F.min("v").alias("component")).select(F.col("u").alias("node"), "component")
-    return members.union(now.select(F.col("v"), F.col("v")).distinct().join(members.select(F.col("node").alias("v")), "v", "left_anti").select(F.col("v"), F.col("v")))
+    return now.select(F.col("u").alias("node"), F.col("v").alias("component")).union(now.select("v", F.col("v")).distinct())
+
+
+def groups_for(fingerprints: int, distance: int) -> int:
+    """How many groups to deal the axes into: the number for which dealing and comparing cost least together.
+
+    Two unrelated fingerprints agree on an axis with a chance of 3/8: of all
+    segments half count one bit, a quarter none and a quarter two.
+    """
 
+    def cost(g: int) -> float:
+        dealt = comb(g, distance)
+        meets = 0.375 ** (SEGMENTS * (g - distance) / g)
+        return fingerprints * dealt * DEALING + fingerprints * fingerprints / 2 * dealt * meets
 
-def near_duplicates(docs: DataFrame, shingle: int = 4, distance: int = 4, groups: int = 7) -> DataFrame:
+    return min(range(distance + 3, SEGMENTS + 1), key=cost)
+
+
+def near_duplicates(docs: DataFrame, shingle: int = 4, distance: int = 4, groups: int | None = None) -> DataFrame:
     """``doc_id, fp, component_id`` for every row; ``component_id`` is the smallest ``doc_id`` reachable."""
-    each = cut(fingerprints(docs, shingle), "fingerprints")
-    same = cut(each.groupBy("fp").agg(F.min("doc_id").alias("least")), "classes")
-    # Nodes are numbered by fingerprint: an id may be null or shared by several rows.
-    nodes = same.select(F.col("fp").alias("node"), "fp")
-    comp = components(links(nodes, distance, groups))
-    grouped = cut(same.join(comp, same["fp"] == comp["node"], "left").select("fp", "least", F.coalesce("component", "fp").alias("component")), "joined")
+    with scratch(docs.sparkSession):
+        each = cut(fingerprints(docs, shingle), "fingerprints", keep=True)
+        same = cut(each.groupBy("fp").agg(F.min("doc_id").alias("least")), "classes")
+        groups = groups or groups_for(same.count(), distance)
+        # Nodes are numbered by fingerprint: an id may be null or shared by several rows.
+        nodes = same.select(F.col("fp").alias("node"), "fp")
+        comp = components(links(nodes, distance, groups))
+        grouped = cut(same.join(comp, same["fp"] == comp["node"], "left").select("fp", "least", F.coalesce("component", "fp").alias("component")), "joined", keep=True)
     smallest = grouped.groupBy("component").agg(F.min("least").alias("component_id"))
     known = grouped.join(smallest, "component").select(F.col("fp").alias("k"), "component_id")
     return each.join(known, each["fp"] == known["k"]).select("doc_id", "fp", "component_id")
-
-
-def keep_one(docs: DataFrame, **params) -> DataFrame:
-    """One row of each group stays: the one with the smallest ``doc_id``; all rows with a null id stay.
-
-    Of rows that share that id, one stays (the same on every run).
-    """
-    found = near_duplicates(docs, **params)
-    stay = found.filter("doc_id = component_id").select(F.col("doc_id").alias("__stay")).distinct()
-    cols = [F.col(f"`{c}`") for c in docs.columns]
-    # texts are dealt out once, here
-    out = cut(docs.join(stay, F.col("doc_id") == F.col("__stay"), "left_semi").select(*cols), "kept")
-    nulls = docs.filter(F.col("doc_id").isNull()).select(*cols)
-    repeated = out.groupBy("doc_id").agg(F.count(F.lit(1)).alias("n"), F.min(F.xxhash64("text")).alias("__h")).filter("n > 1").select(F.col("doc_id").alias("__id"), "__h")
-    repeated = cut(repeated, "repeated-ids")
-    if repeated.isEmpty():
-        return out.unionByName(nulls)
-    ids = out.join(repeated, F.col("doc_id") == F.col("__id"), "left")
-    lone = ids.filter(F.col("__id").isNull()).select(*cols)
-    many = ids.filter(F.col("__id").isNotNull() & (F.xxhash64("text") == F.col("__h"))).select(*cols).dropDuplicates(["doc_id"])
-    return lone.unionByName(many).unionByName(nulls)

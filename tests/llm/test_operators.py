@@ -7,7 +7,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from stsketch.llm import ann, chat, decontam, html_text, linededup, mixing, quality, queries, secret_scan, sharding, simhash
+from stsketch.llm import ann, chat, decontam, html_text, linededup, mixing, neardup, quality, queries, secret_scan, sharding, simhash
 
 from . import brute
 
@@ -75,11 +75,8 @@ class TestDocuments:
         out = simhash.near_duplicates(table).withColumn("f", F.lpad(F.lower(F.hex("fp")), 16, "0"))
         expected = brute.near_duplicates(pairs(table, "doc_id", "text"))
         same(out, ("doc_id", "f", "component_id"), expected)
-        kept = simhash.keep_one(table)
-        assert kept.columns == table.columns
-        ids = [r.doc_id for r in kept.select("doc_id").collect()]
-        assert sorted(i for i in ids if i is not None) == sorted({c for i, _, c in expected if i is not None})
-        assert ids.count(None) == sum(i is None for i, _, _ in expected)
+        for groups in (5, 8):
+            same(simhash.near_duplicates(table, groups=groups), ("doc_id", "component_id"), [(i, c) for i, _, c in expected])
 
     def test_decontaminate(self, spark, sf01, table, kind):
         items = spark.read.parquet(f"{sf01}/benchmark.parquet")
@@ -311,5 +308,5 @@ def test_repeated_rows_of_one_id(spark):
     df = spark.createDataFrame(rows, "doc_id long, text string, source string")
     assert mixing.mix_table(df).count() == 302
     assert sharding.shard_table(df).count() == 302
-    assert simhash.keep_one(df).count() == 2
+    assert neardup.keep_one(df).count() == 3
     assert linededup.dedup_lines(df).filter("n_dropped > 0").count() == 0
