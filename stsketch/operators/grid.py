@@ -73,11 +73,13 @@ def grid_pyramid(points: DataFrame, res: int, spec: SketchSpec, pages: PageModel
 
 
 def grid_cover(queries: DataFrame, res: int) -> DataFrame:
-    """``qid, snode, q_t_lo, q_t_hi, level, ix, iy``: by arithmetic, level by level.
+    """``qid, snode, q_t_lo, q_t_hi, level, ix, iy``: by arithmetic alone.
 
-    Only cells that meet the window in part are opened, so the cells looked at
-    grow with the window's outline. A cell meets it if they share an inner point,
-    or if the window's low edge lies in it: cells are half-open.
+    At each level the cells within the window are a rectangle; those whose parent
+    lies within it, too, are the hole of a frame. Only frames are listed, so the
+    cells made grow with the window's outline. At the finest level the outer
+    rectangle is that of cells that meet the window: those that share an inner
+    point with it, or hold its low edge, as cells are half-open.
     """
     top = levels_of(res)
     q = as_queries(queries)
@@ -88,22 +90,21 @@ def grid_cover(queries: DataFrame, res: int) -> DataFrame:
     for a in ("x", "y"):
         q = q.withColumn(f"m{a}0", index(f"q_{a}_lo")).withColumn(f"m{a}1", index(f"q_{a}_hi"))
         q = q.withColumn(f"c{a}0", F.ceil(edge(f"q_{a}_lo") * res).cast("int")).withColumn(f"c{a}1", F.when(F.col(f"q_{a}_hi") >= 1, F.lit((1 << top) - 1)).otherwise(F.floor(edge(f"q_{a}_hi") * res).cast("int") - 1))
-    bounds = [f"{k}{a}{i}" for k in "mc" for a in "xy" for i in "01"]
-    now = q.select("qid", "q_t_lo", "q_t_hi", *bounds, F.lit(0).alias("ix"), F.lit(0).alias("iy"))
-    out = None
-    for level in range(top + 1):
-        size = 1 << (top - level)
-        lo = {a: F.col(f"i{a}") * size for a in "xy"}
-        meets = (lo["x"] <= F.col("mx1")) & (lo["x"] + size - 1 >= F.col("mx0")) & (lo["y"] <= F.col("my1")) & (lo["y"] + size - 1 >= F.col("my0"))
-        inside = (lo["x"] >= F.col("cx0")) & (lo["x"] + size - 1 <= F.col("cx1")) & (lo["y"] >= F.col("cy0")) & (lo["y"] + size - 1 <= F.col("cy1"))
-        now = now.filter(meets)
-        take = now if level == top else now.filter(inside)
-        named = take.select("qid", code(level, F.col("ix"), F.col("iy")).alias("snode"), "q_t_lo", "q_t_hi", F.lit(level).alias("level"), "ix", "iy")
-        out = named if out is None else out.unionByName(named)
-        if level < top:
-            four = F.explode(F.array(*[F.struct((F.col("ix") * 2 + i).alias("ix"), (F.col("iy") * 2 + j).alias("iy")) for i in (0, 1) for j in (0, 1)]))
-            now = now.filter(~inside).withColumn("__c", four).select("qid", "q_t_lo", "q_t_hi", *bounds, "__c.ix", "__c.iy")
-    return out
+    each = q.withColumn("level", F.explode(F.sequence(F.lit(0), F.lit(top)))).withColumn("size", F.call_function("shiftleft", F.lit(1), F.lit(top) - F.col("level")))
+    up = lambda v, size: F.floor((F.col(v) + size - 1) / size).cast("int")
+    down = lambda v, size: F.floor((F.col(v) + 1) / size).cast("int") - 1
+    size, parent = F.col("size"), F.col("size") * 2
+    for a in ("x", "y"):
+        finest = F.col("level") == top
+        each = each.withColumn(f"{a}0", F.when(finest, F.col(f"m{a}0")).otherwise(up(f"c{a}0", size)))
+        each = each.withColumn(f"{a}1", F.when(finest, F.col(f"m{a}1")).otherwise(F.least(down(f"c{a}1", size), F.floor(F.col(f"m{a}1") / size).cast("int"))))
+        each = each.withColumn(f"h{a}0", up(f"c{a}0", parent) * 2).withColumn(f"h{a}1", down(f"c{a}1", parent) * 2 + 1)
+    hole = (F.col("level") > 0) & (F.col("hx0") < F.col("hx1")) & (F.col("hy0") < F.col("hy1"))
+    run = lambda lo, hi: F.when(lo <= hi, F.sequence(lo, hi)).otherwise(F.array().cast("array<int>"))
+    each = each.filter("x0 <= x1 AND y0 <= y1").withColumn("iy", F.explode(F.sequence("y0", "y1")))
+    around = F.concat(run(F.col("x0"), F.least(F.col("x1"), F.col("hx0") - 1)), run(F.greatest(F.col("x0"), F.col("hx1") + 1), F.col("x1")))
+    each = each.withColumn("ix", F.explode(F.when(hole & F.col("iy").between(F.col("hy0"), F.col("hy1")), around).otherwise(F.sequence("x0", "x1"))))
+    return each.select("qid", code(F.col("level"), F.col("ix"), F.col("iy")).alias("snode"), "q_t_lo", "q_t_hi", "level", "ix", "iy")
 
 
 def pyramid_words(forest: Forest, queries: DataFrame, res: int) -> DataFrame:
