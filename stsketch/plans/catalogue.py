@@ -146,13 +146,12 @@ def as_of_sketch(spark, d):
 
 
 def region_pack(spark, d):
-    nodes = spatial.pack_regions(ship_regions(spark, d), 8)
-    return nodes.filter("slevel = 0").select("snode", "parent", "slevel")
+    """All levels of the packed tree."""
+    return spatial.pack_regions(ship_regions(spark, d), 8).select("snode", "parent", "slevel", *spatial.MBR)
 
 
 def space_rollup(spark, d):
-    nodes = spatial.pack_regions(ship_regions(spark, d), 8).filter("slevel <= 1").withColumn("parent", F.when(F.col("slevel") == 0, F.col("parent")))
-    rolled = spatial.rollup_space(cell_sketch_ship(spark, d), nodes, SPEC)
+    rolled = spatial.rollup_space(cell_sketch_ship(spark, d), spatial.pack_regions(ship_regions(spark, d), 8), SPEC)
     return rolled.select("snode", "t", k_total(SPEC).alias("k_total"), ones(SPEC).alias("ones"))
 
 
@@ -226,6 +225,16 @@ def prune_cost(spark, d):
     return out
 
 
+def scan_pages(spark, d):
+    """Pages of each query without pruning."""
+    return search.scan_cost(ship_forest(spark, d), ship_queries(spark, 0.25))
+
+
+def forest_entries(spark, d):
+    """All entries of all temporal trees."""
+    return ship_forest(spark, d).tnodes.select("snode", "tlevel", "entry", "page", "top", "t_from", "t_to", "p_from", "p_to", k_total(SPEC).alias("k_total"), "ones")
+
+
 def rounds_cost(spark, d):
     """Pages of the search by whole frontiers, and how many rounds."""
     _, log = search.pruned_rounds(ship_forest(spark, d), ship_queries(spark, 0.25))
@@ -567,7 +576,7 @@ QUERIES = {
     f.__name__: f
     for f in (
         entry_query, cell_sketch_click, cell_sketch_ship, cell_sketch_tour, cell_sketch_long, single_bitmap_estimate, corrected_estimate, cell_counts, union_of_cells, overlap_estimate,
-        lifespan_runs, as_of_sketch, region_pack, space_rollup, time_tree, time_pyramid, cover_regions, flat_union_count, flat_union_sql, scan_count, scan_count_aligned, pruned_count_aligned, pruned_count_ship, prune_cost, rounds_cost,
+        lifespan_runs, as_of_sketch, region_pack, space_rollup, time_tree, time_pyramid, cover_regions, flat_union_count, flat_union_sql, scan_count, scan_count_aligned, pruned_count_aligned, pruned_count_ship, prune_cost, scan_pages, forest_entries, rounds_cost,
         sum_record_unrolled, sum_max_unrolled, sum_record_routed, sum_skip_ahead, sum_skip_ahead_documents, skip_bits_of_weights, pruned_sum,
         exact_distinct_click, exact_distinct_ship, exact_distinct_tour, exact_contained, exact_object_ids, approx_distinct, nondistinct_flat, nondistinct_forest, average_per_step, turnover, garage_highway, cube_distinct, rollup_distinct,
         hll_union_count, theta_union_count, theta_overlap, sketch_comparison, grid_snap, grid_cells, grid_cover_cells, grid_pyramid_count, grid_pyramid_pruned, grid_forest_count, grid_truth_points, grid_truth_cells, box_tree_count, box_tree_pages,

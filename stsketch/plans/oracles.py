@@ -127,12 +127,6 @@ ONES = "(" + " + ".join(f"bit_count(w{i})::INT" for i in range(8)) + ")::INT"
 ORS = ", ".join(f"bit_or(w{i}) AS w{i}" for i in range(8))
 W = ", ".join(f"w{i}" for i in range(8))
 
-_PACK = f"""r AS ({SUPPLIERS}), z AS (SELECT count(*) AS n, ceil(count(*) / 8.0) AS pages FROM r), y AS (SELECT greatest(1, ceil(sqrt(pages)))::BIGINT AS slices, pages FROM z),
-    v AS (SELECT (ceil(pages / slices::DOUBLE) * 8)::BIGINT AS size FROM y),
-    p0 AS (SELECT r.*, ((row_number() OVER (ORDER BY x_lo + x_hi, region_id) - 1) // size)::BIGINT AS sl, (size // 8)::BIGINT AS per FROM r, v),
-    pack AS (SELECT region_id AS snode, (1099511627776 + sl * per + (row_number() OVER (PARTITION BY sl ORDER BY y_lo + y_hi, region_id) - 1) // 8)::BIGINT AS parent FROM p0)"""
-
-
 def elements(text: str, keys: str = "region_id", route: str = "hh") -> str:
     """Sketch rows of the elements of distinct (region, part, size)."""
     return f"""SELECT {keys}, sketch_no, bit_or(1::BIGINT << r) AS bits FROM (SELECT {keys}, ({route} % {M})::INT AS sketch_no, {rank(f"hh // {M}")} AS r FROM
@@ -215,10 +209,6 @@ ORACLES: dict[str, str] = {
         SELECT r_a, r_b, round(a.n, 4) AS n1, round(c.n, 4) AS n2, round(e3.n, 4) AS n3, round(a.n + c.n - e3.n, 4) AS overlap FROM e3 JOIN e a ON a.region_id = r_a JOIN e c ON c.region_id = r_b""",
     "lifespan_runs": f"{_DENSE} SELECT * FROM runs",
     "as_of_sketch": f"{_DENSE} SELECT region_id, t, {W} FROM f WHERE t % 7 = 0",
-    "region_pack": f"WITH {_PACK} SELECT snode, parent, 0 AS slevel FROM pack",
-    "space_rollup": f"""WITH {_PACK}, b AS ({bits_of(OBS['ship_all'], 'region_id, t')}), c AS ({words('region_id, t')}),
-        a AS (SELECT region_id AS snode, t, {W} FROM c UNION ALL SELECT parent AS snode, t, {W} FROM c JOIN pack ON snode = region_id), o AS (SELECT snode, t, {ORS} FROM a GROUP BY snode, t)
-        SELECT snode, t, {k_words()} AS k_total, {ONES} AS ones FROM o""",
     "time_tree": f"""{_TREE}, up AS (SELECT region_id, e // 18 AS e, min(t_from) AS t_from, max(t_to) AS t_to, {ORS} FROM lf WHERE n > 18 GROUP BY 1, 2)
         SELECT region_id AS snode, 0 AS tlevel, e::BIGINT AS entry, t_from, t_to, {k_words()} AS k_total, {ONES} AS ones FROM lf UNION ALL
         SELECT region_id, 1, e::BIGINT, t_from, t_to, {k_words()}, {ONES} FROM up""",
