@@ -63,7 +63,9 @@ def op9_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return secret_scan.secrets_table(table(spark, sf_dir, "documents"))
+    # identifiers from the words of another table, so that no scanned text trains what judges it
+    labelled = secret_scan.samples(table(spark, sf_dir, "conversations"))
+    return secret_scan.secrets_table(table(spark, sf_dir, "documents"), labelled=labelled)
 
 
 def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -138,6 +138,32 @@ def secrets(docs):
     return out
 
 
+def secret_spans(docs, model, alphabet, threshold=1000):
+    """All spans of each text: those of the patterns, and those that a table of ratios of character pairs adds."""
+
+    def looks(m):
+        if len(m) < 20 or not re.search("[0-9]", m) or not re.search("[A-Za-z]", m):
+            return False
+        steps = [model[alphabet.index(a) * len(alphabet) + alphabet.index(b)] for a, b in zip(m, m[1:])]
+        return sum(steps) / len(steps) > threshold
+
+    out = []
+    for i, t in docs:
+        t = t or ""
+        base = [(m.start(), 0, m.end()) for m in ASSIGN.finditer(t) if len(m[2]) >= 8]
+        base += [(m.start(), 1, m.end()) for m in re.finditer(r"AKIA[A-Z0-9]+", t) if len(m[0]) >= 16]
+        base += [(m.start(), 2, m.end()) for m in re.finditer(r"[0-9a-f]+", t) if len(m[0]) >= 32]
+        free = lambda a, b: not any(s < b and a < e for s, _, e in base)  # noqa: E731,B023
+        extra = []
+        for m in re.finditer(r"[A-Za-z0-9+/_=-]{20,}", t):
+            if free(*m.span()) and looks(m[0]):
+                extra.append((m.start(), 3, m.end()))
+            else:
+                extra += [(m.start() + p.start(), 3, m.start() + p.end()) for p in re.finditer(r"[^=/_-]+", m[0]) if free(m.start() + p.start(), m.start() + p.end()) and looks(p[0])]
+        out.append((i, ",".join(f"{('assign', 'access', 'hex', 'random')[k]}:{s}:{e}" for s, k, e in sorted(base + extra))))
+    return out
+
+
 def mix(docs):
     sizes = [(i, s, len(re.findall(r"[^\x20\x09-\x0D]+", t or ""))) for i, t, s in docs]
     by = defaultdict(int)
