@@ -16,12 +16,13 @@ queries that visit it; a block is the most that a task holds. The search is
 exact within the leaves visited; scores are sums in the order of components in
 double precision, so equal vectors have equal scores.
 
-Defined cases: vectors that are null, zero, hold a null or non-finite
-component, or haven't the most frequent length (ties: the longer), take no
-part; a query with fewer candidates gets them all, with none no row; repeated
-ids are vectors of their own, but none is a candidate of its own id; a null id
-takes no part; an empty table gives an empty result; further columns are
-ignored.
+Defined cases: vectors that are null, zero, or hold a null or non-finite
+component take no part. Inner products need one length: vectors of another than
+the most frequent (ties: the longer) take no part either, as a choice. A query
+with fewer candidates gets them all, with none no row. Each row is a query and
+a candidate of its own, whatever its id, and no candidate of itself; ties go to
+the smaller id. A null id takes no part; an empty table gives an empty result;
+further columns are ignored.
 """
 
 from __future__ import annotations
@@ -34,7 +35,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import cut
+from .common import cut, scratch
 
 
 class Tree:
@@ -115,10 +116,10 @@ def exact_scores(x: np.ndarray, q: np.ndarray) -> np.ndarray:
     return np.cumsum(x * q, axis=1)[:, -1]
 
 
-def best_of(ids: np.ndarray, vs: np.ndarray, asked: np.ndarray, qs: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """The ``k`` best of each query: its id, theirs, and exact scores, ties to the smaller id."""
+def best_of(ids: np.ndarray, rows: np.ndarray, vs: np.ndarray, asked: np.ndarray, qs: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The ``k`` best of each query: places of queries and of vectors, and exact scores, ties to the smaller id."""
     s = qs @ vs.T
-    s[asked[:, None] == ids[None, :]] = -np.inf
+    s[asked[:, None] == rows[None, :]] = -np.inf
     bar = np.full((len(asked), 1), -np.inf)
     if len(ids) > k:
         # equal vectors may differ in the last place here: all that could be among the best are scored exactly
@@ -126,15 +127,15 @@ def best_of(ids: np.ndarray, vs: np.ndarray, asked: np.ndarray, qs: np.ndarray,
         bar = np.where(np.isfinite(bar), bar - 1e-9 * np.maximum(1.0, np.abs(bar)), bar)
     row, col = np.nonzero((s >= bar) & (s > -np.inf))
     exact = np.concatenate([exact_scores(vs[col[i : i + 65_536]], qs[row[i : i + 65_536]]) for i in range(0, len(row), 65_536)] or [np.zeros(0)])
-    order = np.lexsort((ids[col], -exact, row))
+    order = np.lexsort((rows[col], ids[col], -exact, row))
     row, col, exact = row[order], col[order], exact[order]
     first = np.searchsorted(row, row)  # where the query's own begin
     take = np.arange(len(row)) - first < k
-    return asked[row[take]], ids[col[take]], exact[take]
+    return row[take], col[take], exact[take]
 
 
 def usable(vectors: DataFrame, vector: str) -> DataFrame:
-    """``vec_id, v``: the vectors that take part."""
+    """``vec_id, v``: the vectors that take part, a row for each."""
     v = F.col(vector)
     finite = F.forall(v, lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf")))
     good = vectors.select("vec_id", v.cast("array<double>").alias("v")).filter(F.col("vec_id").isNotNull() & v.isNotNull() & finite & F.exists(v, lambda x: x != 0))
@@ -169,25 +170,31 @@ def search(
     sample_rows: int = 20_000, calibration_rows: int = 300, branch: int = 8, leaf_rows: int = 64, block_rows: int = 4096,
 ) -> DataFrame:
     """``query_id, rank, vec_id, score``: the ``k`` nearest found of each vector for which ``wanted`` holds."""
-    spark = vectors.sparkSession
-    good = cut(usable(vectors, vector), "vectors")
-    x = sample(good, sample_rows, "fit")
-    tree = Tree(x, branch, leaf_rows)
-    visits = calibrate(tree, x, sample(good.filter(wanted), calibration_rows, "calibrate"), k, recall)
-    shared = spark.sparkContext.broadcast(tree)  # nodes are bounded by sample_rows
+    with scratch(vectors.sparkSession):
+        good = cut(usable(vectors, vector).withColumn("row", F.monotonically_increasing_id()), "vectors")
+        x = sample(good, sample_rows, "fit")
+        tree = Tree(x, branch, leaf_rows)
+        visits = calibrate(tree, x, sample(good.filter(wanted), calibration_rows, "calibrate"), k, recall)
+        return cut(visited(good, wanted, tree, visits, x.shape[1], k, block_rows), "nearest", keep=True)
+
+
+def visited(good: DataFrame, wanted: Column, tree: Tree, visits: int, width: int, k: int, block_rows: int) -> DataFrame:
+    """The nearest in the leaves that each query visits."""
+    spark = good.sparkSession
+    shared = spark.sparkContext.broadcast(tree)  # nodes are bounded by the sample
 
     def to_leaf(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            v = np.asarray(b.column(1).flatten()).reshape(b.num_rows, -1) if b.num_rows else np.zeros((0, x.shape[1]))
-            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(shared.value.assign(v), pa.int64())], names=["vec_id", "v", "leaf"])
+            v = np.asarray(b.column(1).flatten()).reshape(b.num_rows, -1) if b.num_rows else np.zeros((0, width))
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(shared.value.assign(v), pa.int64())], names=["vec_id", "v", "row", "leaf"])
 
-    index = cut(good.mapInArrow(to_leaf, "vec_id long, v array<double>, leaf long"), "leaves")
+    index = cut(good.select("vec_id", "v", "row").mapInArrow(to_leaf, "vec_id long, v array<double>, row long, leaf long"), "leaves")
     sizes = {r.leaf: r.n for r in index.groupBy("leaf").agg(F.count(F.lit(1)).alias("n")).collect()}  # a row for each leaf
     vector_blocks = {leaf: -(-n // block_rows) for leaf, n in sizes.items()}
 
     def to_visits(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            ids, leaves, at = [], [], []
+            leaves, at = [], []
             for i, v in enumerate(b.column(1)):
                 held = 0  # the query's own row is one of them at most
                 for n, leaf in enumerate(shared.value.visits(np.array(v.as_py()))):
@@ -196,41 +203,44 @@ def search(
                     held += sizes.get(leaf, 0)
                     at.append(i)
                     leaves.append(leaf)
-            ids = b.column(0).take(pa.array(at, pa.int64()))
-            yield pa.RecordBatch.from_arrays([ids, b.column(1).take(pa.array(at, pa.int64())), pa.array(leaves, pa.int64())], names=["query_id", "q", "leaf"])
+            take = pa.array(at, pa.int64())
+            yield pa.RecordBatch.from_arrays([*(c.take(take) for c in b.columns), pa.array(leaves, pa.int64())], names=["query_id", "q", "q_row", "leaf"])
 
-    asked = cut(good.filter(wanted).mapInArrow(to_visits, "query_id long, q array<double>, leaf long"), "visits")
+    asked = cut(good.filter(wanted).select("vec_id", "v", "row").mapInArrow(to_visits, "query_id long, q array<double>, q_row long, leaf long"), "visits")
     query_blocks = {r.leaf: -(-r.n // block_rows) for r in asked.groupBy("leaf").agg(F.count(F.lit(1)).alias("n")).collect()}
     split = spark.createDataFrame([(leaf, nv, query_blocks[leaf]) for leaf, nv in vector_blocks.items() if leaf in query_blocks], "leaf long, nv int, nq int")
     split = F.broadcast(split)  # a row for each leaf
     both = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
-    rows = index.join(split, "leaf").select("leaf", F.pmod(F.xxhash64("vec_id"), F.col("nv")).cast("int").alias("vb"), both("nq").alias("qb"), "vec_id", "v")
-    queries = asked.join(split, "leaf").select("leaf", both("nv").alias("vb"), F.pmod(F.xxhash64("query_id"), F.col("nq")).cast("int").alias("qb"), "query_id", "q")
+    rows = index.join(split, "leaf").select("leaf", F.pmod(F.xxhash64("row"), F.col("nv")).cast("int").alias("vb"), both("nq").alias("qb"), "vec_id", "v", "row")
+    queries = asked.join(split, "leaf").select("leaf", both("nv").alias("vb"), F.pmod(F.xxhash64("q_row"), F.col("nq")).cast("int").alias("qb"), "query_id", "q", "q_row")
 
     def block(left: pa.Table, right: pa.Table) -> pa.Table:
-        found = [(np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0))]
+        found = [(np.zeros(0, np.int64),) * 4 + (np.zeros(0),)]
         if left.num_rows and right.num_rows:
-            ids = left.column("vec_id").to_numpy()
+            ids, own = (left.column(c).to_numpy() for c in ("vec_id", "row"))
             vs = np.asarray(left.column("v").combine_chunks().flatten()).reshape(len(ids), -1)
-            asked = right.column("query_id").to_numpy()
+            named, asked = (right.column(c).to_numpy() for c in ("query_id", "q_row"))
             qs = np.asarray(right.column("q").combine_chunks().flatten()).reshape(len(asked), -1)
             for at in range(0, len(asked), 64):
-                found.append(best_of(ids, vs, asked[at : at + 64], qs[at : at + 64], k))
-        ids, near, scores = (np.concatenate(c) for c in zip(*found, strict=True))
-        return pa.table({"query_id": pa.array(ids), "vec_id": pa.array(near), "score": pa.array(scores)})
+                q, v, score = best_of(ids, own, vs, asked[at : at + 64], qs[at : at + 64], k)
+                found.append((named[at + q], asked[at + q], ids[v], own[v], score))
+        names = ("query_id", "q_row", "vec_id", "row", "score")
+        return pa.table({n: pa.array(np.concatenate(c)) for n, c in zip(names, zip(*found, strict=True), strict=True)})
 
     keys = ["leaf", "vb", "qb"]
-    found = rows.groupBy(*keys).cogroup(queries.groupBy(*keys)).applyInArrow(block, "query_id long, vec_id long, score double")
-    w = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
+    found = rows.groupBy(*keys).cogroup(queries.groupBy(*keys)).applyInArrow(block, "query_id long, q_row long, vec_id long, row long, score double")
+    return ranked(found, k)
+
+
+def ranked(found: DataFrame, k: int) -> DataFrame:
+    w = Window.partitionBy("q_row").orderBy(F.desc("score"), "vec_id", "row")
     return found.withColumn("rank", F.row_number().over(w)).filter(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
 
 
 def brute_force(vectors: DataFrame, wanted: Column, vector: str = "embedding", k: int = 20) -> DataFrame:
     """The exact answer, for measuring recall: every query against every row, by expressions."""
-    good = usable(vectors, vector)
-    q = good.filter(wanted).select(F.col("vec_id").alias("query_id"), F.col("v").alias("q"))
-    pairs = q.join(good, F.col("query_id") != F.col("vec_id"))
+    good = cut(usable(vectors, vector).withColumn("row", F.monotonically_increasing_id()), "all-vectors")
+    q = good.filter(wanted).select(F.col("vec_id").alias("query_id"), F.col("v").alias("q"), F.col("row").alias("q_row"))
+    pairs = q.join(good, F.col("q_row") != F.col("row"))
     score = F.aggregate(F.zip_with("v", "q", lambda a, b: a * b), F.lit(0.0), lambda a, b: a + b)
-    pairs = pairs.select("query_id", "vec_id", score.alias("score"))
-    w = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
-    return pairs.withColumn("rank", F.row_number().over(w)).filter(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
+    return ranked(pairs.select("query_id", "q_row", "vec_id", "row", score.alias("score")), k)

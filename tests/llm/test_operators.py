@@ -18,6 +18,8 @@ ODD = [
     (1, None), (2, ""), (3, " \t\n"), (4, LONG), (5, LONG + " more"), (6, f"{LINE}\nother line here\n{LINE} "), (7, f"  {LINE.upper()}\nÀ line of its own, ten+"), (7, f"{LINE}\nkept"), (None, f"{LINE}\nnull id"), (None, None),
     (8, "À" * 9 + "\n" + "À" * 10), (9, "à" * 9 + "\n" + "À" * 10), (10, "one"), (11, "one"), (11, "one"), (12, "\n\n"), (13, "x password: \"hunter22hunter\" token=short AKIA" + "Q7" * 10 + " " + "0f" * 20 + " émoji😀 secret=token=abcdefgh"),
     (14, "AKIA" * 3 + " passwd:secret=abcdefgh123 api_key'= 'Zz9+/_.=-aaaa"), (15, "a1B2c3D4e5F6g7H8i9J0kLmNoPqRsTuV get_user_name_from_request_handler2"),
+    (16, "ÀÀ client_id=a1B2c3D4e5F6g7H8i9J0kLmNoPqRs the_name_of_the_other_thing/9f8G7h6J5k4L3m2N1b0V9c8X7z6Q password=abcdefgh1/x9Y8z7W6v5U4t3S2r1Q0p9O8n7M6"),
+    (17, "zQ7xK9vB2nM4wE6rT8yU1iO3 secret: " + "ab12" * 9 + "=Kp3Lq8Zx6Vn1Wm5Rt7Jy2Hd9=the_rest_of_it"),
 ]
 
 
@@ -90,9 +92,15 @@ class TestDocuments:
         assert decontam.contamination(table, items.limit(0)).filter("contaminated").count() == 0
         assert decontam.clean(table, items).columns == table.columns
 
-    def test_secrets(self, table):
-        out = secret_scan.secrets_table(table)
-        same(out, ("doc_id", "n_assign", "n_access", "n_hex", "base_sha256"), brute.secrets(pairs(table, "doc_id", "text")))
+    def test_secrets(self, table, docs, kind):
+        rows = pairs(table, "doc_id", "text")
+        labelled = secret_scan.samples(docs)
+        out = secret_scan.secrets_table(table, labelled=labelled)
+        same(out, ("doc_id", "n_assign", "n_access", "n_hex", "base_sha256"), brute.secrets(rows))
+        expected = brute.secret_spans(rows, secret_scan.train(labelled), secret_scan.ALPHABET)
+        same(out, ("doc_id", "spans"), expected)
+        if kind == "odd":
+            assert sum(s.count("random") for _, s in expected) >= 3
 
     def test_mix(self, table):
         rows = pairs(table, "doc_id", "text", "source")
@@ -204,6 +212,11 @@ def test_nearest_odd_rows(spark):
     got = sorted(pairs(out, "query_id", "rank", "vec_id", "score"))
     assert got == sorted(pairs(ann.brute_force(df, F.col("vec_id") % 20 == 0), "query_id", "rank", "vec_id", "score"))
     assert [r[2] for r in got if r[0] == 0] == [1, 2, 20, 9, 9]
+    # a query row of its own for each row, whatever its id; its own row alone is no candidate
+    twice = spark.createDataFrame([(20, [1.0, 0.0]), (20, [0.0, 1.0]), (1, [1.0, 0.5]), (2, [0.25, 1.0])], "vec_id long, embedding array<double>")
+    out = ann.search(twice, F.col("vec_id") % 20 == 0, k=2)
+    assert sorted(pairs(out, "query_id", "rank", "vec_id", "score")) == sorted([(20, 1, 1, 1.0), (20, 2, 2, 0.25), (20, 1, 2, 1.0), (20, 2, 1, 0.5)])
+    assert sorted(pairs(ann.brute_force(twice, F.col("vec_id") % 20 == 0, k=2), "query_id", "rank", "vec_id", "score")) == sorted(pairs(out, "query_id", "rank", "vec_id", "score"))
     assert ann.search(df.limit(0), F.col("vec_id") % 20 == 0).count() == 0
     assert ann.search(df.limit(1), F.col("vec_id") % 20 == 0).count() == 0
 
@@ -241,12 +254,32 @@ def test_html_odd_rows(spark):
     assert html_text.extract(df.limit(0)).count() == 0
 
 
-def test_secret_models(spark):
-    model = secret_scan.train(secret_scan.samples(spark))
+def test_secret_models(spark, docs, sf01):
+    """Trained on identifiers from the words of one table, tried on those of another and on the secrets that stand in its texts."""
+    model = secret_scan.train(secret_scan.samples(spark.read.parquet(f"{sf01}/conversations.parquet")))
     assert len(model) == len(secret_scan.ALPHABET) ** 2
-    test = secret_scan.samples(spark, 40_000).filter("length(token) >= 20").withColumn("r", secret_scan.ratio(F.col("token"), model))
-    wrong = test.filter("random <> (r > 1000)").count()
-    assert wrong <= 0.03 * test.count()
+    ordinary = secret_scan.samples(docs).filter("NOT random AND length(token) >= 20").withColumn("r", secret_scan.ratio(F.col("token"), model))
+    n = ordinary.count()
+    assert n > 10_000 and ordinary.filter("r > 1000").count() <= 0.002 * n
+    real = [m[2] for r in docs.collect() for m in brute.ASSIGN.finditer(r.text or "") if len(m[2]) >= 20]
+    digests = [r.token for r in secret_scan.samples(docs, 3000).filter("random").collect()]
+    found = spark.createDataFrame([(t, t in real) for t in real + digests], "token string, real boolean").withColumn("r", secret_scan.ratio(F.col("token"), model))
+    rates = {r["real"]: r.share for r in found.groupBy("real").agg(F.avg(F.when(F.col("r") > 1000, 1.0).otherwise(0.0)).alias("share")).collect()}
+    assert len(real) >= 10 and rates[True] > 0.9 and rates[False] > 0.95
+
+
+def test_secrets_of_long_texts(spark, docs):
+    import time
+
+    model = secret_scan.train(secret_scan.samples(docs))
+    rng = np.random.default_rng(1)
+    run = "".join(np.array(list(secret_scan.ALPHABET))[rng.integers(0, 64, 400_000)])
+    texts = [run, "secret=abcdefgh1 x " * 20_000, " ".join(f"a1B2c3D4e5F6g7H8i9J0kLmN{i} token: hunter{i:05d}" for i in range(10_000))]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    began = time.time()
+    got = {r.doc_id: (len(r.base), len(r.extra)) for r in secret_scan.scan(df, model).collect()}
+    assert time.time() - began < 120
+    assert got[0][1] == 1 and got[1] == (20_000, 0) and got[2] == (10_000, 10_000)
 
 
 def test_pipeline(spark, sf001):
