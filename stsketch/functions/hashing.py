@@ -9,9 +9,9 @@ from ..spec import SketchSpec
 
 
 def id_hash(text: Column, scheme: str = "md5", seed: int = 0) -> Column:
-    """A non-negative BIGINT. ``md5`` hashes the text of the id, its first 15 hex digits being the number."""
+    """A non-negative BIGINT from the text of the id, so that its type doesn't matter; of ``md5`` the first 15 hex digits."""
     if scheme == "xxhash64":
-        return F.xxhash64(text, F.lit(seed)).bitwiseAND(F.lit(2**63 - 1))
+        return F.xxhash64(text.cast("string"), F.lit(seed)).bitwiseAND(F.lit(2**63 - 1))
     plain = text.cast("string") if not seed else F.concat(text.cast("string"), F.lit(f"#{seed}"))
     return F.conv(F.substring(F.md5(plain.cast("binary")), 1, 15), 16, 10).cast("long")
 
@@ -19,7 +19,7 @@ def id_hash(text: Column, scheme: str = "md5", seed: int = 0) -> Column:
 def uniform(*parts: Column | str | int) -> Column:
     """A number in [0, 1), the same on every run and in other engines, from keys."""
     cols = [p.cast("string") if isinstance(p, Column) else F.lit(str(p)) for p in parts]
-    return id_hash(F.concat_ws(":", *cols)) / F.lit(float(2**60))
+    return id_hash(F.concat_ws(":", *cols), "md5") / F.lit(float(2**60))
 
 
 def route_of(h: Column, spec: SketchSpec) -> Column:

@@ -10,8 +10,8 @@ from .spatial import ancestors, cover
 
 
 def number_cells(obs: DataFrame) -> DataFrame:
-    """``region_id, t, n, total``: distinct objects of a region and step, and the sum of their weights."""
-    each = obs.filter("object_id IS NOT NULL").select("region_id", "t", "object_id", "w").dropDuplicates(["region_id", "t", "object_id"])
+    """``region_id, t, n, total``: distinct objects of a region and step, and the sum of their weights (the largest, if an object's rows differ)."""
+    each = obs.filter("object_id IS NOT NULL").groupBy("region_id", "t", "object_id").agg(F.max("w").alias("w"))
     return each.groupBy("region_id", "t").agg(F.count(F.lit(1)).alias("n"), F.sum("w").alias("total"))
 
 

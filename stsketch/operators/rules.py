@@ -2,12 +2,15 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.bits import any_set, union_exprs
 from ..shared import cut
 from ..spec import SketchSpec
+from .cells import expand, lifespans
 from .sketches import overlap
 
 
@@ -33,8 +36,8 @@ def horizon_window(cells: DataFrame, horizon: int, spec: SketchSpec) -> DataFram
     return cells.select("region_id", "t", *[F.coalesce(F.bit_or(w).over(ahead), F.lit(0)).alias(w) for w in spec.words])
 
 
-def pair_ratios(cells: DataFrame, horizon: int, spec: SketchSpec, t_min: int, t_max: int, regions: DataFrame | None = None, max_distance: float | None = None, include_self: bool = False, partial: bool = False, shared_rank: int | None = None) -> DataFrame:
-    """``r_i, r_j, t, n1, n2, n3, overlap`` for pairs with objects on both sides.
+def pair_ratios(cells: DataFrame, horizon: int, spec: SketchSpec, t_min: int, t_max: int, regions: DataFrame | None = None, max_distance: float | None = None, include_self: bool = False, partial: bool = False, shared_rank: int | None = None, skip_empty: bool = True) -> DataFrame:
+    """``r_i, r_j, t, n1, n2, n3, overlap`` for pairs with objects on both sides, or, without ``skip_empty``, of all cells given.
 
     ``shared_rank`` keeps pairs that share a bit of that rank or more, which can
     lose some (see ``shared_bit_pairs``).
@@ -42,15 +45,20 @@ def pair_ratios(cells: DataFrame, horizon: int, spec: SketchSpec, t_min: int, t_
     With ``max_distance`` only pairs of regions whose centres are that near are
     made, by an equi-join on square blocks of that side.
     """
-    here = cells.filter(any_set(spec)).select(F.col("region_id").alias("r_i"), "t", *[F.col(w).alias("a_" + w) for w in spec.words])
+    kept = any_set(spec) if skip_empty else F.lit(True)
+    here = cells.filter(kept).select(F.col("region_id").alias("r_i"), "t", *[F.col(w).alias("a_" + w) for w in spec.words])
     there = horizon_union(cells, horizon, spec, t_min, t_max, partial)
-    there = there.filter(any_set(spec)).select(F.col("region_id").alias("r_j"), "t", *[F.col(w).alias("b_" + w) for w in spec.words])
+    there = there.filter(kept).select(F.col("region_id").alias("r_j"), "t", *[F.col(w).alias("b_" + w) for w in spec.words])
     here = here.filter(F.col("t").between(t_min, t_max - (1 if partial else horizon)))
     if max_distance is not None:
         near = near_pairs(regions, max_distance)
         pairs = here.join(near, "r_i").join(there, ["r_j", "t"])
     else:
-        pairs = here.join(there, "t")
+        # all regions of a step meet: one side is dealt out by region, the other goes to each part
+        spread = max(1, -(-int(cells.sparkSession.conf.get("spark.sql.shuffle.partitions")) // max(1, t_max - t_min + 1)))
+        here = here.withColumn("__part", F.pmod(F.xxhash64("r_i"), F.lit(spread)).cast("int"))
+        there = there.withColumn("__part", F.explode(F.sequence(F.lit(0), F.lit(spread - 1))))
+        pairs = here.join(there, ["t", "__part"]).drop("__part")
     if not include_self:
         pairs = pairs.filter("r_i <> r_j")
     if shared_rank is not None:
@@ -73,16 +81,21 @@ def mine_rules(cells: DataFrame, horizon: int, p: float, c: float, spec: SketchS
     """``r_i, r_j, horizon, p, samples, witnesses, confidence`` of pairs whose confidence exceeds ``c``.
 
     samples: steps with objects in r_i (``steps="seen"``) or all steps of whole
-    horizons (``"all"``). Steps at which r_i is empty witness nothing.
+    horizons (``"all"``). Steps at which r_i is empty witness nothing, unless
+    ``empty="raw"``: then an empty cell is estimated by the formula as it is, which
+    sees objects there, and all steps are samples.
     ``prune_confidence`` mines the two halves of time one after the other and
     leaves out of the second the pairs that can no longer exceed ``c``.
     """
-    if empty != "skip":
-        raise ValueError("an empty region has a ratio of 1 by the raw formula: only skip is offered")
+    if empty not in ("skip", "raw") or (empty == "raw" and prune_confidence):
+        raise ValueError("empty is skip or raw; raw isn't pruned")
+    if empty == "raw":
+        spec, steps, pairs = replace(spec, empty_as_zero=False), "all", pairs | {"skip_empty": False}
+        cells = expand(lifespans(cells, spec, t_min, t_max), spec)
     last = t_max - (1 if pairs.get("partial") else horizon)
     middle = (t_min + last) // 2
     late = F.count(F.when(F.col("t") > middle, 1)).alias("late")
-    have = cells.filter(any_set(spec) & F.col("t").between(t_min, last)).groupBy(F.col("region_id").alias("r_i")).agg(F.count(F.lit(1)).alias("seen"), late)
+    have = cells.filter((any_set(spec) if empty == "skip" else F.lit(True)) & F.col("t").between(t_min, last)).groupBy(F.col("region_id").alias("r_i")).agg(F.count(F.lit(1)).alias("seen"), late)
     total = F.col("seen") if steps == "seen" else F.lit(last - t_min + 1)
     witness = F.col("overlap") / F.col("n1") > p
 
@@ -119,7 +132,10 @@ def exact_ratios(obs: DataFrame, horizon: int, t_min: int, t_max: int, include_s
     a = o.filter(F.col("t").between(t_min, last))
     n1 = a.groupBy(F.col("region_id").alias("r_i"), "t").agg(F.count(F.lit(1)).alias("n1"))
     b = o.select(F.col("region_id").alias("r_j"), F.col("t").alias("t2"), "object_id")
-    moved = a.withColumnRenamed("region_id", "r_i").join(b, "object_id").filter((F.col("t2") > F.col("t")) & (F.col("t2") <= F.col("t") + horizon))
+    # by stretches of a horizon's length, so that an object with very many reports is spread: the step after may lie in this one or the next
+    stretch = lambda c: F.floor(F.col(c) / F.lit(horizon)).cast("int")
+    a = a.withColumnRenamed("region_id", "r_i").withColumn("s", F.explode(F.array(stretch("t"), stretch("t") + 1)))
+    moved = a.join(b.withColumn("s", stretch("t2")), ["object_id", "s"]).filter((F.col("t2") > F.col("t")) & (F.col("t2") <= F.col("t") + horizon))
     if not include_self:
         moved = moved.filter("r_i <> r_j")
     m = moved.groupBy("r_i", "r_j", "t").agg(F.countDistinct("object_id").alias("movers"))

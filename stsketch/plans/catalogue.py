@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
 from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
@@ -17,7 +18,8 @@ from ..spec import PageModel, SketchSpec
 from ..streaming import stream
 from . import workload
 
-SPEC = SketchSpec()
+#: With the hash that DuckDB can repeat; the library's default is the fast one.
+SPEC = SketchSpec(scheme="md5")
 DAYS, MONTHS = (0, 29), (0, 82)
 RES, HORIZON = 25, 3
 _kept: dict[tuple, object] = {}
@@ -48,7 +50,7 @@ def ship_regions(spark, d):
 
 
 def click_forest(spark, d, aligned=False, m=16) -> Forest:
-    spec = SketchSpec(m=m)
+    spec = replace(SPEC, m=m)
     return once(spark, d, f"click-{aligned}-{m}", lambda: build_forest(C.cell_sketches(click(spark, d), spec), carriers.lattice_regions(spark), spec, PageModel(), *DAYS, aligned=aligned))
 
 
@@ -103,15 +105,15 @@ def by_type(spark, d, spec):
 
 
 def single_bitmap_estimate(spark, d):
-    return by_type(spark, d, SketchSpec(m=1))
+    return by_type(spark, d, replace(SPEC, m=1))
 
 
 def pcsa_estimate(m):
-    return lambda spark, d: by_type(spark, d, SketchSpec(m=m))
+    return lambda spark, d: by_type(spark, d, replace(SPEC, m=m))
 
 
 def corrected_estimate(spark, d):
-    return by_type(spark, d, SketchSpec(estimator="corrected"))
+    return by_type(spark, d, replace(SPEC, estimator="corrected"))
 
 
 def cell_counts(spark, d):
@@ -365,18 +367,29 @@ def theta_overlap(spark, d):
     return plug.theta_overlap(obs, F.col("region_id") == types[0], F.col("region_id") == types[-1])
 
 
+def bitmap_comparison(spark, d):
+    """Mean error and bytes of a cell of bitmaps, by formula."""
+    obs, regions, q = click(spark, d), carriers.lattice_regions(spark), click_queries(spark)
+    truth, out = exact.exact_distinct_count(obs, regions, q), []
+    for name, spec in (("fm", SPEC), ("fm corrected", replace(SPEC, estimator="corrected")), ("fm 1/0.77351", replace(SPEC, constant=1.2928))):
+        e = C.answers(q, C.flat_union(C.cell_sketches(obs, spec), regions, q, spec), spec)
+        out.append(measures.mean_relative_error(measures.relative_errors(e, truth)).select(F.lit(name).alias("sketch"), "queries", "mean_error", "stddev_error", F.lit(spec.bits * spec.m // 8).alias("cell_bytes")))
+    return reduce(DataFrame.unionByName, out)
+
+
 def sketch_comparison(spark, d):
-    """Mean error and bytes of four sketches on one workload."""
+    """Mean error, and mean bytes of a cell, of four sketches on one workload."""
     obs, regions, q = click(spark, d), carriers.lattice_regions(spark), click_queries(spark)
     truth = exact.exact_distinct_count(obs, regions, q)
     out = []
-    for name, spec in (("fm", SPEC), ("fm corrected", SketchSpec(estimator="corrected"))):
+    for name, spec in (("fm", SPEC), ("fm corrected", replace(SPEC, estimator="corrected"))):
         e = C.answers(q, C.flat_union(C.cell_sketches(obs, spec), regions, q, spec), spec)
-        out.append((name, measures.relative_errors(e, truth), F.lit(spec.bits * spec.m // 8)))
+        out.append((name, measures.relative_errors(e, truth), float(spec.bits * spec.m // 8)))
     for kind in ("hll", "theta"):
-        e = plug.flat_union(plug.cell_sketches(obs, kind), regions, q, kind)
-        out.append((kind, measures.relative_errors(e, truth), F.lit(0)))
-    rows = [measures.mean_relative_error(e).select(F.lit(n).alias("sketch"), "queries", "mean_error", "stddev_error", b.alias("fixed_bytes")) for n, e, b in out]
+        sketched = cut(plug.cell_sketches(obs, kind), f"{kind}-cells")
+        e = plug.flat_union(sketched, regions, q, kind)
+        out.append((kind, measures.relative_errors(e, truth), float(sketched.agg(F.avg(F.octet_length("sketch"))).first()[0] or 0)))
+    rows = [measures.mean_relative_error(e).select(F.lit(n).alias("sketch"), "queries", "mean_error", "stddev_error", F.lit(round(b, 1)).alias("cell_bytes")) for n, e, b in out]
     return reduce(DataFrame.unionByName, rows)
 
 
@@ -484,15 +497,37 @@ def mine_rules_exact(spark, d):
     return rules.mine_rules_exact(click(spark, d, region="type_quadrant"), HORIZON, 0.5, 0.3, *DAYS)
 
 
+def mine_rules_raw(spark, d):
+    """Empty cells by the formula as it is: it sees objects there."""
+    return rules.mine_rules(rule_cells(spark, d), HORIZON, 0.5, 0.9, SPEC, *DAYS, empty="raw")
+
+
+def shared_bit_recall(spark, d):
+    """What the filter on shared bits keeps of all pairs, and of the witnesses among them, by least rank."""
+    cells = rule_cells(spark, d)
+    pairs = cut(rules.pair_ratios(cells, HORIZON, SPEC, *DAYS).select("r_i", "r_j", "t", (F.col("overlap") / F.col("n1") > 0.5).alias("witness")), "pairs")
+    out = []
+    for rank in (0, 1, 2, 3):
+        kept = rules.shared_bit_pairs(cells, HORIZON, SPEC, *DAYS, rank).withColumn("kept", F.lit(1))
+        n = lambda test: F.count(F.when(F.expr(test), 1))
+        rated = pairs.join(kept, ["r_i", "r_j", "t"], "left")
+        out.append(rated.agg(F.count(F.lit(1)).alias("pairs"), n("kept = 1").alias("kept"), n("witness").alias("witnesses"), n("witness AND kept = 1").alias("kept_witnesses")).select(F.lit(rank).alias("least_rank"), "*"))
+    return reduce(DataFrame.unionByName, out)
+
+
+#: Chances that are planted, bounds that are mined, and horizons.
+PLANTED, MINED, HORIZONS = 0.95, 0.9, (5, 10, 15, 20, 25)
+
+
 def rule_precision_recall(spark, d):
     """Planted rules found again, by horizon."""
     s = workload.sites(spark, d)
     planted = cut(workload.planted_rules(s), "planted")
     out = []
-    for horizon in (5, 15, 25):
-        obs = workload.plant_rules(spark, d, s, planted, horizon)
+    for horizon in HORIZONS:
+        obs = workload.plant_rules(spark, d, s, planted, horizon, 100, PLANTED, PLANTED)
         cells = cut(C.cell_sketches(obs, SPEC), "rule-cells")
-        found = rules.mine_rules(cells, horizon, 0.8, 0.8, SPEC, 0, 100)
+        found = rules.mine_rules(cells, horizon, MINED, MINED, SPEC, 0, 100)
         out.append(measures.precision_recall(found, planted).select(F.lit(horizon).alias("horizon"), "*"))
     return reduce(DataFrame.unionByName, out)
 
@@ -513,10 +548,46 @@ def workload_error(spark, d):
 
 def error_by_m(spark, d):
     """Mean errors by window side, a column for each number of bitmaps."""
-    rows = [click_errors(spark, d, SketchSpec(m=m), qrlen).select(F.lit(qrlen).alias("qrlen"), F.lit(f"m{m:02d}").alias("m"), "rel_error") for m in (8, 16, 32) for qrlen in (0.05, 0.1, 0.15, 0.2, 0.25)]
+    rows = [click_errors(spark, d, replace(SPEC, m=m), qrlen).select(F.lit(qrlen).alias("qrlen"), F.lit(f"m{m:02d}").alias("m"), "rel_error") for m in (8, 16, 32) for qrlen in (0.05, 0.1, 0.15, 0.2, 0.25)]
     return measures.error_profile(reduce(DataFrame.unionByName, rows), "qrlen", "m")
 
 
+def member_log_sizes(spark, d):
+    """Leaf entries of all trees of a level, if a node logs changes of its value, or of its members."""
+    f = ship_forest(spark, d)
+    value = f.tnodes.filter("tlevel = 0").groupBy("snode").agg(F.count(F.lit(1)).alias("n"))
+    member = spatial.member_changes(cell_sketch_ship(spark, d), f.snodes, SPEC, *MONTHS).groupBy("snode").agg(F.count(F.lit(1)).alias("m"))
+    both = f.snodes.select("snode", "slevel").join(value, "snode").join(member, "snode")
+    return both.groupBy("slevel").agg(F.sum("n").alias("value_entries"), F.sum("m").alias("member_entries"))
+
+
+def space_bounds(spark, d):
+    """Bits of the sketches of all regions and steps, and of exact ids: the bounds on space."""
+    obs = carriers.ship(spark, d, weight="one")
+    n = obs.agg(F.countDistinct("region_id").alias("regions"), F.countDistinct("t").alias("steps"), F.countDistinct("object_id").alias("objects")).first()
+    b = measures.size_bound(SPEC.m, n.regions, n.steps, n.objects)
+    return spark.createDataFrame([(SPEC.m, n.regions, n.steps, n.objects, round(b["sketch_bits"], 2), round(b["exact_bits"], 2))], "m int, regions long, steps long, objects long, sketch_bits double, exact_bits double")
+
+
+def containing_regions(spark, d):
+    """Every region that holds a point: regions may overlap."""
+    points = workload.unit_points(carriers.table(spark, d, "supplier").select(F.col("s_suppkey").alias("point")), "point")
+    return workload.assign(points, ship_regions(spark, d)).select("point", "region_id")
+
+
+def sum_special_weights(spark, d):
+    """Zero and null weights count for nothing; weights in units of five."""
+    obs = carriers.ship(spark, d).withColumn("w", F.when(F.col("object_id") % 5 == 0, 0).when(F.col("object_id") % 7 != 0, F.col("w") * 5))
+    return sketches.with_estimate(sumsketch.sum_sketches(obs.select("region_id", "object_id", "w").distinct(), ["region_id"], "object_id", "w", SPEC, unit=5), SPEC)
+
+
+def grid_size_by_res(spark, d):
+    """Pyramid size against data size, by resolution."""
+    n = carriers.table(spark, d, "lineitem").count()
+    sizes = [(res, grid.grid_pyramid(ship_points(spark, d), res, SPEC, PageModel(), *MONTHS)) for res in (25, 50, 100)]
+    return reduce(DataFrame.unionByName, [measures.size_report(p.tnodes, n, SPEC, p.pages).select(F.lit(res).alias("res"), "*") for res, p in sizes])
+
+
 def size_ratio(spark, d):
     f = ship_forest(spark, d)
     return measures.size_report(f.tnodes, carriers.table(spark, d, "lineitem").count(), SPEC, f.pages, snodes=f.snodes)
@@ -579,7 +650,7 @@ QUERIES = {
         lifespan_runs, as_of_sketch, region_pack, space_rollup, time_tree, time_pyramid, cover_regions, flat_union_count, flat_union_sql, scan_count, scan_count_aligned, pruned_count_aligned, pruned_count_ship, prune_cost, scan_pages, forest_entries, rounds_cost,
         sum_record_unrolled, sum_max_unrolled, sum_record_routed, sum_skip_ahead, sum_skip_ahead_documents, skip_bits_of_weights, pruned_sum,
         exact_distinct_click, exact_distinct_ship, exact_distinct_tour, exact_contained, exact_object_ids, approx_distinct, nondistinct_flat, nondistinct_forest, average_per_step, turnover, garage_highway, cube_distinct, rollup_distinct,
-        hll_union_count, theta_union_count, theta_overlap, sketch_comparison, grid_snap, grid_cells, grid_cover_cells, grid_pyramid_count, grid_pyramid_pruned, grid_forest_count, grid_truth_points, grid_truth_cells, box_tree_count, box_tree_pages,
+        hll_union_count, theta_union_count, theta_overlap, sketch_comparison, bitmap_comparison, member_log_sizes, space_bounds, containing_regions, sum_special_weights, grid_size_by_res, mine_rules_raw, shared_bit_recall, grid_snap, grid_cells, grid_cover_cells, grid_pyramid_count, grid_pyramid_pruned, grid_forest_count, grid_truth_points, grid_truth_cells, box_tree_count, box_tree_pages,
         horizon_union, horizon_window, pair_ratios, follow_count, mine_rules, mine_rules_pruned, mine_rules_near, mine_rules_exact, rule_precision_recall, workload_error, error_by_m, size_ratio, tree_heights, relational_pages,
         stream_cells, flight_positions, nearest_base, busiest_cells, empty_regions, live_nodes, step_unions,
     )

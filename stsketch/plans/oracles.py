@@ -216,7 +216,6 @@ ORACLES: dict[str, str] = {
         SELECT region_id AS snode, 0 AS tlevel, t::BIGINT AS entry, t AS t_from, t AS t_to, {k_words()} AS k_total, {ONES} AS ones FROM c UNION ALL
         SELECT region_id, 1, e::BIGINT, (e * 18)::INT, least(e * 18 + 17, 29)::INT, {k_words()}, {ONES} FROM up""",
     "cover_regions": f"WITH {hits(SUPPLIERS, SHIP_Q)} SELECT qid, region_id FROM hit",
-    "flat_union_sql": f"WITH a AS ({_FLAT_CLICK}), {hits(LATTICE, CLICK_Q)}, o AS ({OBS['click']}) SELECT * FROM a WHERE qid IN (SELECT qid FROM o JOIN hit USING (region_id) WHERE t BETWEEN t_lo AND t_hi)",
     "pruned_count_ship": _FLAT_SHIP,
     "sum_record_unrolled": f"WITH b AS ({elements(RECORD)}) {estimated('region_id')}",
     "sum_max_unrolled": f"WITH b AS ({elements(MAX)}) {estimated('region_id')}",
@@ -262,6 +261,6 @@ ORACLES: dict[str, str] = {
         SELECT t, m.site AS region_id, object_id, w FROM nn JOIN cw USING (object_id)""",
     "empty_regions": f"SELECT k AS region_id FROM range(100) AS r(k) WHERE k NOT IN (SELECT region_id FROM ({OBS['click']}) WHERE t < 10)",
 }
-ORACLES |= {k: _FLAT_CLICK for k in ("flat_union_count", "scan_count", "scan_count_aligned", "pruned_count_aligned", "pruned_count_rounds", "pruned_count_subset", "pruned_count_batched", "pruned_count_gain", "pruned_count_ones", "pruned_count_fifo")}
+ORACLES |= {k: _FLAT_CLICK for k in ("flat_union_count", "flat_union_sql", "scan_count", "scan_count_aligned", "pruned_count_aligned", "pruned_count_rounds", "pruned_count_subset", "pruned_count_batched", "pruned_count_gain", "pruned_count_ones", "pruned_count_fifo")}
 ORACLES |= {"stream_cells": ORACLES["cell_sketch_click"], "box_tree_count": ORACLES["grid_truth_points"]}
 ORACLES |= {f"pcsa_estimate_m{m}": f"WITH b AS ({bits_of(OBS['type'], 'region_id', m)}) {estimated('region_id', m)}" for m in (8, 16, 32)}

@@ -190,6 +190,67 @@ def survivors(obs: str, keys: str, text: str) -> str:
         b AS (SELECT {keys}, sketch_no, bit_or(bits) AS bits FROM ob JOIN pt USING (object_id, w) GROUP BY ALL) {estimated(keys)}"""
 
 
+def planted_rules(horizon: int, chance: float = 0.95, bound: float = 0.9, steps: int = 100) -> str:
+    """``horizon, found, planted, correct, precision, recall`` of rules planted by hashed draws."""
+    m, last = 16, steps - horizon
+    w = names(m)
+    one = lambda *k: o.h(" || ':' || ".join(k))
+    either = first_zeros(m, lambda i: f"(i.w{i} | j.w{i})")
+    ors = ", ".join(f"bit_or(x.{c}) AS {c}" for c in w)
+    return f"""WITH st AS ({o._SITES}), sn AS (SELECT count(*) AS n FROM st),
+        rk AS (SELECT site, row_number() OVER (ORDER BY {one("'rule'", 'site::VARCHAR')}, site) - 1 AS k FROM st),
+        pl AS (SELECT a.site AS r_i, b.site AS r_j FROM rk a JOIN rk b ON a.k % 2 = 0 AND b.k = a.k + 1 WHERE b.k < 2 * (SELECT n // 10 FROM sn)),
+        ev AS (SELECT c_custkey::BIGINT AS ob, t, {one("'at'", 'c_custkey::VARCHAR', 't::VARCHAR')} % n AS ord FROM customer, range({steps + 1}) AS r(t), sn),
+        ea AS (SELECT ob, t, site FROM ev JOIN st USING (ord)),
+        mv AS (SELECT ob, t + 1 + {one("'due'", 'ob::VARCHAR', 't::VARCHAR')} % {horizon} AS t, min({{'t': t, 'r': r_j}}) AS m FROM ea JOIN pl ON r_i = site
+            WHERE {o.u("'active'", 'site::VARCHAR', 't::VARCHAR')} < {chance!r}::DOUBLE AND {o.u("'follow'", 'ob::VARCHAR', 't::VARCHAR')} < {chance!r}::DOUBLE GROUP BY 1, 2),
+        ob AS (SELECT t::INT AS t, coalesce(m.r, site) AS region_id, ob AS object_id FROM ea LEFT JOIN mv USING (ob, t)),
+        b AS ({bits_of('SELECT * FROM ob', 'region_id, t', m)}), cw AS ({o.words('region_id, t', m)}),
+        hz AS (SELECT x.region_id, s::INT AS t, {ors} FROM cw x, range(0, {last + 1}) AS r(s) WHERE x.t BETWEEN s + 1 AND s + {horizon} GROUP BY ALL),
+        pr AS (SELECT i.region_id AS r_i, j.region_id AS r_j, {raw(first_zeros(m, lambda i: f'i.w{i}'), m)} AS n1, {raw(first_zeros(m, lambda i: f'j.w{i}'), m)} AS n2, {raw(either, m)} AS n3
+            FROM cw i JOIN hz j ON i.t = j.t AND i.region_id <> j.region_id WHERE i.t <= {last}),
+        wt AS (SELECT r_i, r_j, count(*) AS wit FROM pr WHERE (n1 + n2 - n3) / n1 > {bound!r}::DOUBLE GROUP BY ALL),
+        fd AS (SELECT r_i, r_j FROM wt JOIN (SELECT region_id AS r_i, count(*) AS seen FROM cw WHERE t <= {last} GROUP BY 1) USING (r_i) WHERE wit / seen::DOUBLE > {bound!r}::DOUBLE),
+        nu AS (SELECT (SELECT count(*) FROM fd) AS found, (SELECT count(*) FROM pl) AS planted, (SELECT count(*) FROM fd JOIN pl USING (r_i, r_j)) AS correct)
+        SELECT {horizon} AS horizon, found, planted, correct, round(CASE WHEN found > 0 THEN correct / found::DOUBLE END, 6) AS precision, round(CASE WHEN planted > 0 THEN correct / planted::DOUBLE END, 6) AS recall FROM nu"""
+
+
+def grid_size(res: int) -> str:
+    """The pyramid's size: trees over the cells of all levels."""
+    top = max(0, (res - 1).bit_length())
+    cell = lambda v: o._CELL(v, res)
+    snap = f"SELECT t, object_id, {cell('x')} AS ix, {cell('y')} AS iy FROM ({o.POINTS})"
+    ors = ", ".join(f"bit_or({w}) AS {w}" for w in names(16))
+    level = lambda k: f"SELECT ({k}::BIGINT << 40) + ((ix >> {top - k})::BIGINT << 20) + (iy >> {top - k}) AS snode, t, {ors} FROM gc GROUP BY 1, 2"
+    return f"""SELECT {res} AS res, n AS index_entries, (n * 56)::BIGINT AS index_bytes, (SELECT count(*) * 16 FROM lineitem)::BIGINT AS data_bytes, round(n * 56 / (SELECT count(*) * 16 FROM lineitem)::DOUBLE, 6) AS ratio FROM
+        (WITH b AS ({bits_of(snap, 'ix, iy, t')}), gc AS ({o.words('ix, iy, t')}), nc AS ({' UNION ALL '.join(level(k) for k in range(top + 1))}), {time_trees(16, 0, 82, 18)} SELECT count(*) AS n FROM en)"""
+
+
+def formula_errors(name: str, formula) -> str:
+    return f"""SELECT '{name}' AS sketch, count(*) AS queries, round(avg(r), 6) AS mean_error, round(coalesce(stddev_pop(r), 0), 6) AS stddev_error, 48 AS cell_bytes FROM (
+        WITH a AS (WITH {hits(LATTICE, o.CLICK_Q)}, c AS ({bits_of(OBS['click'], 'region_id, t')}), b AS (SELECT qid, sketch_no, bit_or(bits) AS bits FROM c JOIN hit USING (region_id) WHERE t BETWEEN t_lo AND t_hi GROUP BY qid, sketch_no),
+            e AS ({estimated('qid', 16, formula)}) SELECT q.qid, coalesce(estimate, 0.0) AS estimate FROM q LEFT JOIN e USING (qid)), x AS ({o.distinct(OBS['click'], LATTICE, o.CLICK_Q)})
+        SELECT CASE WHEN exact > 0 THEN abs(exact - estimate) / exact END AS r FROM a JOIN x USING (qid))"""
+
+
+def shared_bits(rank: int) -> str:
+    return f"""SELECT {rank} AS least_rank, count(*) AS pairs, count(*) FILTER (kept) AS kept, count(*) FILTER (wit) AS witnesses, count(*) FILTER (kept AND wit) AS kept_witnesses FROM (
+        {o.ratios()}, sh AS (SELECT DISTINCT i.region_id AS r_i, j.region_id AS r_j, i.t FROM c i JOIN hz j ON i.t = j.t AND i.sketch_no = j.sketch_no AND i.region_id <> j.region_id WHERE ((i.bits & j.bits) >> {rank}) <> 0)
+        SELECT (n1 + n2 - n3) / n1 > 0.5 AS wit, sh.r_i IS NOT NULL AS kept FROM ra LEFT JOIN sh USING (r_i, r_j, t))"""
+
+
+_RAW_RULES = f"""WITH c AS ({bits_of(OBS['quadrant'], 'region_id, t')}), k AS (SELECT region_id, s::INT AS t FROM (SELECT DISTINCT region_id FROM c), range(30) AS r(s)),
+    x AS (SELECT region_id, t, {o.K} AS z FROM c), n1 AS (SELECT k.region_id AS r_i, k.t, {raw('coalesce(sum(z), 0)')} AS n1 FROM k LEFT JOIN x USING (region_id, t) WHERE k.t < {30 - o.H} GROUP BY ALL),
+    hz AS (SELECT k.region_id, k.t, c.sketch_no, bit_or(c.bits) AS bits FROM k JOIN c ON c.region_id = k.region_id AND c.t BETWEEN k.t + 1 AND k.t + {o.H} WHERE k.t < {30 - o.H} GROUP BY ALL),
+    n2 AS (SELECT k.region_id AS r_j, k.t, {raw('coalesce(sum(z), 0)')} AS n2 FROM k LEFT JOIN (SELECT region_id, t, {o.K} AS z FROM hz) y USING (region_id, t) WHERE k.t < {30 - o.H} GROUP BY ALL),
+    pr AS (SELECT r_i, r_j, n1.t, n1, n2 FROM n1 JOIN n2 ON n1.t = n2.t AND r_i <> r_j),
+    un AS (SELECT r_i, r_j, t, sketch_no, bit_or(bits) AS bits FROM (SELECT r_i, r_j, pr.t, sketch_no, bits FROM pr JOIN c ON c.region_id = r_i AND c.t = pr.t UNION ALL SELECT r_i, r_j, pr.t, sketch_no, bits FROM pr JOIN hz ON hz.region_id = r_j AND hz.t = pr.t) GROUP BY ALL),
+    n3 AS (SELECT r_i, r_j, t, sum({o.K}) AS z FROM un GROUP BY ALL),
+    wt AS (SELECT r_i, r_j, count(*) AS wit FROM pr LEFT JOIN n3 USING (r_i, r_j, t) WHERE (n1 + n2 - {raw('coalesce(z, 0)')}) / n1 > 0.5 GROUP BY ALL)
+    SELECT r_i, r_j, {o.H} AS horizon, 0.5::DOUBLE AS p, {30 - o.H}::BIGINT AS samples, wit AS witnesses, round(wit / {float(30 - o.H)}::DOUBLE, 6) AS confidence FROM wt WHERE wit / {float(30 - o.H)}::DOUBLE > 0.9"""
+
+_SPECIAL = f"SELECT region_id, object_id, w FROM (SELECT region_id, object_id, CASE WHEN object_id % 5 = 0 THEN 0 WHEN object_id % 7 <> 0 THEN w END AS w FROM ({OBS['ship']})) WHERE w > 0"
+
 _PRICE = OBS["ship"].replace("p_size::INT AS w", "floor(p_retailprice)::INT AS w")
 _DOCS = "SELECT lang, source, doc_id AS object_id, n_chars AS w FROM documents"
 _M16 = ", ".join(names(16))
@@ -225,6 +286,17 @@ ORACLES: dict[str, str] = {
         y AS (SELECT side, sketch_no, bit_or(bits) AS bits FROM x GROUP BY ALL UNION ALL SELECT 3, sketch_no, bit_or(bits) FROM x GROUP BY sketch_no),
         n AS (SELECT side, {raw(f'sum({o.K})')} AS n FROM y GROUP BY side), v AS (SELECT coalesce(max(n) FILTER (side = 1), 0) AS n1, coalesce(max(n) FILTER (side = 2), 0) AS n2, coalesce(max(n) FILTER (side = 3), 0) AS n3 FROM n)
         SELECT round(n1, 4) AS n1, round(n2, 4) AS n2, round(n3, 4) AS n3, round(n1 + n2 - n3, 4) AS overlap FROM v""",
+    "rule_precision_recall": _lines(*[planted_rules(t) for t in (5, 10, 15, 20, 25)]),
+    "mine_rules_raw": _RAW_RULES,
+    "shared_bit_recall": _lines(*[shared_bits(r) for r in (0, 1, 2, 3)]),
+    "bitmap_comparison": _lines(formula_errors("fm", raw), formula_errors("fm corrected", o.corrected), formula_errors("fm 1/0.77351", lambda k, m=16: f"{1.2928 * m!r}::DOUBLE * pow(2.0::DOUBLE, {k} / {float(m)}::DOUBLE)")),
+    "grid_size_by_res": _lines(*[grid_size(res) for res in (25, 50, 100)]),
+    "member_log_sizes": f"""WITH {SHIP_FOREST}, lv AS (SELECT snode, slevel FROM nodes), va AS (SELECT snode, count(*) AS n FROM en WHERE tlevel = 0 GROUP BY snode),
+        me AS (SELECT ab.snode, count(DISTINCT rn.t_from) AS m FROM rn JOIN lv ON lv.snode = rn.snode AND lv.slevel = 0 JOIN above ab ON ab.region_id = rn.snode GROUP BY ab.snode)
+        SELECT slevel, sum(n)::BIGINT AS value_entries, sum(m)::BIGINT AS member_entries FROM lv JOIN va USING (snode) JOIN me USING (snode) GROUP BY slevel""",
+    "space_bounds": f"SELECT 16 AS m, r AS regions, t AS steps, n AS objects, round(16 * r * t * log2(n), 2) AS sketch_bits, round(n * t * log2(n), 2) AS exact_bits FROM (SELECT count(DISTINCT region_id) AS r, count(DISTINCT t) AS t, count(DISTINCT object_id) AS n FROM ({OBS['ship_all']}))",
+    "containing_regions": f"WITH p AS (SELECT s_suppkey AS point, {o._X} AS x, {o._Y} AS y FROM supplier), r AS ({SUPPLIERS}) SELECT point, region_id FROM p JOIN r ON x BETWEEN x_lo AND x_hi AND y BETWEEN y_lo AND y_hi",
+    "sum_special_weights": f"WITH b AS ({o.elements(o.RECORD).replace(OBS['ship'], _SPECIAL)}) {estimated('region_id')}",
     "sum_skip_ahead": survivors(_PRICE, "region_id", "object_id::VARCHAR"),
     "sum_skip_ahead_documents": survivors(_DOCS, "lang, source", "object_id::VARCHAR"),
 }

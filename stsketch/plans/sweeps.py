@@ -6,6 +6,7 @@ the cells of each number of bitmaps.
 
 from __future__ import annotations
 
+from dataclasses import replace
 from functools import reduce
 
 from pyspark.sql import DataFrame
@@ -50,7 +51,7 @@ def count_error_by_window(spark, d):
     """Mean errors of counts over window sides and interval lengths, by number of bitmaps."""
     obs, regions, q = catalogue.click(spark, d), carriers.lattice_regions(spark), queries(spark, *catalogue.DAYS)
     truth = cut(exact.exact_distinct_count(obs, regions, q), "truth")
-    specs = [SketchSpec(m=m) for m in BITMAPS]
+    specs = [replace(catalogue.SPEC, m=m) for m in BITMAPS]
     return all_of([by_error(C.answers(q, C.flat_union(C.cell_sketches(obs, s), regions, q, s), s), truth, m=s.m) for s in specs])
 
 
@@ -62,7 +63,7 @@ def sum_error_by_window(spark, d):
     """The same of sums."""
     obs, regions, q = carriers.ship(spark, d), catalogue.ship_regions(spark, d), queries(spark, *catalogue.MONTHS)
     truth = cut(exact.exact_distinct_sum(obs, regions, q), "truth")
-    specs = [SketchSpec(m=m) for m in BITMAPS]
+    specs = [replace(catalogue.SPEC, m=m) for m in BITMAPS]
     return all_of([by_error(C.answers(q, C.flat_union(sum_cells(spark, d, s), regions, q, s), s), truth, m=s.m) for s in specs])
 
 
@@ -78,7 +79,7 @@ def grid_error_by_window(spark, d):
 
 
 def ship_forest(spark, d, m: int, sums: bool = False):
-    spec = SketchSpec(m=m)
+    spec = replace(catalogue.SPEC, m=m)
     cells = sum_cells(spark, d, spec) if sums else C.cell_sketches(carriers.ship(spark, d, weight="one"), spec)
     return build_forest(cells, catalogue.ship_regions(spark, d), spec, PageModel(), *catalogue.MONTHS)
 

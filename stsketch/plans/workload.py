@@ -29,12 +29,21 @@ def edge_queries(spark: SparkSession, t_min: int, t_max: int) -> DataFrame:
     return spark.createDataFrame(rows, "qid int, x_lo double, x_hi double, y_lo double, y_hi double, t_lo int, t_hi int")
 
 
+#: Sites up to which they are the broadcast side of a join.
+BROADCAST_SITES = 100_000
+
+
+def listed(s: DataFrame) -> DataFrame:
+    """Sites, broadcast if they are few."""
+    return F.broadcast(s) if s.count() <= BROADCAST_SITES else s
+
+
 def sites(spark: SparkSession, sf_dir: str, kind: str = "supplier", most: int = 10_000) -> DataFrame:
-    """``site, ord, x, y``: bases at hashed places, numbered from 0."""
+    """``site, ord, x, y``: bases at hashed places, numbered from 0: all suppliers, or the ``most`` parts with the smallest ids."""
     if kind == "supplier":
         s = table(spark, sf_dir, "supplier").select(F.col("s_suppkey").cast("long").alias("site"))
     else:
-        s = table(spark, sf_dir, "part").select(F.col("p_partkey").cast("long").alias("site")).filter(F.col("site") < most)
+        s = table(spark, sf_dir, "part").select(F.col("p_partkey").cast("long").alias("site")).distinct().orderBy("site").limit(most)
     s = s.distinct().withColumn("ord", (F.row_number().over(Window.orderBy("site")) - 1).cast("long"))  # a dimension table
     return s.select("site", "ord", uniform("x", F.col("site")).alias("x"), uniform("y", F.col("site")).alias("y"))
 
@@ -59,7 +68,7 @@ def legs(planes: DataFrame, s: DataFrame, steps: int = 100, most: int = 40) -> D
     l = l.withColumn("from", F.coalesce(F.lag("to").over(w), F.col("first")))
     a = s.select(F.col("ord").alias("from"), F.col("x").alias("x0"), F.col("y").alias("y0"))
     b = s.select(F.col("ord").alias("to"), F.col("x").alias("x1"), F.col("y").alias("y1"))
-    l = l.join(F.broadcast(a), "from").join(F.broadcast(b), "to")  # bases: at most 10,000
+    l = l.join(listed(a), "from").join(listed(b), "to")
     speed = F.lit(0.02) + F.lit(0.02) * uniform("speed", F.col("plane"), F.col("leg"))
     dx, dy = F.col("x1") - F.col("x0"), F.col("y1") - F.col("y0")
     l = l.withColumn("length", F.greatest(F.round(F.sqrt(dx * dx + dy * dy) / speed * MICRO), F.lit(1.0)).cast("long"))
@@ -110,12 +119,12 @@ def nearest_site(points: DataFrame, s: DataFrame) -> DataFrame:
     wide = (reach / side) ** 2
     known = offers.groupBy("bx", "by").agg(F.min("far").alias("b")).filter(F.col("b") <= wide).select("bx", "by")
     blocks = spark.range(side * side).select((F.col("id") % side).alias("bx"), F.floor(F.col("id") / side).cast("long").alias("by"))
-    sparse = rated(blocks.join(known, ["bx", "by"], "left_anti").join(F.broadcast(named), F.lit(True)))
+    sparse = rated(blocks.join(known, ["bx", "by"], "left_anti").join(listed(named), F.lit(True)))
     pairs = offers.join(known, ["bx", "by"], "left_semi").unionByName(sparse)
     bound = pairs.groupBy("bx", "by").agg(F.min("far").alias("bound"))
-    listed = pairs.join(bound, ["bx", "by"]).filter(F.col("near") <= F.col("bound") + 1e-12).select("bx", "by", F.struct("site", "sx", "sy").alias("s"))
-    listed = listed.groupBy("bx", "by").agg(F.collect_list("s").alias("sites"))
-    p = points.withColumn("bx", own("x")).withColumn("by", own("y")).join(F.broadcast(listed), ["bx", "by"])
+    offered = pairs.join(bound, ["bx", "by"]).filter(F.col("near") <= F.col("bound") + 1e-12).select("bx", "by", F.struct("site", "sx", "sy").alias("s"))
+    offered = offered.groupBy("bx", "by").agg(F.collect_list("s").alias("sites"))
+    p = points.withColumn("bx", own("x")).withColumn("by", own("y")).join(offered if n > BROADCAST_SITES else F.broadcast(offered), ["bx", "by"])
     d = lambda e: (e["sx"] - F.col("x")) * (e["sx"] - F.col("x")) + (e["sy"] - F.col("y")) * (e["sy"] - F.col("y"))
     best = F.array_min(F.transform("sites", lambda e: F.struct(d(e).alias("d"), e["site"].alias("site"))))
     return p.withColumn("region_id", best["site"]).drop("bx", "by", "sites")
@@ -153,36 +162,23 @@ def planted_rules(s: DataFrame, share: int = 10) -> DataFrame:
 def plant_rules(spark: SparkSession, sf_dir: str, s: DataFrame, rules: DataFrame, horizon: int, steps: int = 100, p: float = 0.9, c: float = 0.9) -> DataFrame:
     """Observations in which objects follow ``rules``.
 
-    At every step an object that isn't under way stands in a hashed region. At a
-    rule's source, in a share ``c`` of steps, it goes with chance ``p`` to the
-    target, where it is after 1 to ``horizon`` steps, and meanwhile anywhere.
-    State is a few numbers an object, carried along its own steps.
+    At every step an object stands in a hashed region. From a rule's source, in a
+    share ``c`` of steps, it goes with chance ``p`` to the target, where it is
+    after 1 to ``horizon`` steps; if two such moves end at one step, the one that
+    began first counts. All draws are hashes of keys, so there is no state.
     """
-    import numpy as np
-    import pandas as pd
-
-    ids = [r.site for r in s.select("site").orderBy("site").collect()]  # bases: at most 10,000
-    target = {r.r_i: r.r_j for r in rules.collect()}
-    objects = table(spark, sf_dir, "customer").select(F.col("c_custkey").cast("long").alias("object_id"))
-
-    def run(batches):  # noqa: ANN001, ANN202
-        for b in batches:
-            out = []
-            for o in b["object_id"]:
-                rng = np.random.default_rng([int(o), horizon, steps])
-                arrive: dict[int, int] = {}
-                for t in range(steps + 1):
-                    at = arrive.pop(t, None)
-                    at = ids[rng.integers(len(ids))] if at is None else at
-                    out.append((t, at, o))
-                    active = np.random.default_rng([int(at), t, 5]).random() < c
-                    if at in target and active and rng.random() < p:
-                        due = t + 1 + int(rng.integers(horizon))
-                        arrive.setdefault(due, target[at])
-            yield pd.DataFrame(out, columns=["t", "region_id", "object_id"])
-
-    obs = objects.repartition("object_id").mapInPandas(run, "t int, region_id long, object_id long")
-    return obs.withColumn("w", F.lit(1))
+    s = s.select("site", (F.row_number().over(Window.orderBy("site")) - 1).cast("long").alias("ord"))  # a dimension table
+    n = s.count()
+    draw = lambda *k: id_hash(F.concat_ws(":", *[F.lit(x) if isinstance(x, str) else x.cast("string") for x in k]), "md5")
+    o, t = F.col("object_id"), F.col("t")
+    each = table(spark, sf_dir, "customer").select(F.col("c_custkey").cast("long").alias("object_id")).withColumn("t", F.explode(F.sequence(F.lit(0), F.lit(steps))))
+    each = each.withColumn("ord", draw("at", o, t) % n).join(listed(s.select("ord", F.col("site").alias("region_id"))), "ord").drop("ord")
+    moves = each.join(listed(rules.select(F.col("r_i").alias("region_id"), "r_j")), "region_id")
+    moves = moves.filter((uniform("active", F.col("region_id"), t) < c) & (uniform("follow", o, t) < p))
+    ends = (t + 1 + draw("due", o, t) % horizon).cast("int")
+    moves = moves.select("object_id", ends.alias("t"), F.struct("t", "r_j").alias("m")).groupBy("object_id", "t").agg(F.min("m").alias("m"))
+    obs = each.join(moves, ["object_id", "t"], "left")
+    return obs.select("t", F.coalesce("m.r_j", "region_id").alias("region_id"), "object_id", F.lit(1).alias("w"))
 
 
 def garage_and_highway(spark: SparkSession, cars: int = 50, steps: int = 20) -> DataFrame:

@@ -10,13 +10,13 @@ from dataclasses import asdict, dataclass
 class SketchSpec:
     """``m`` bitmaps of ``bits`` bits; several share a BIGINT word.
 
-    scheme: ``md5`` gives the same integers in other SQL engines, ``xxhash64``
-    is the fast one. estimator: ``fm``, or ``corrected`` for small sets.
+    scheme: ``xxhash64`` is the fast one, ``md5`` gives the same integers in other
+    SQL engines. estimator: ``fm``, or ``corrected`` for small sets.
     """
 
     bits: int = 24
     m: int = 16
-    scheme: str = "md5"
+    scheme: str = "xxhash64"
     estimator: str = "fm"
     constant: float = 1.29
     empty_as_zero: bool = True
