@@ -9,7 +9,7 @@ from ..functions.bits import union_exprs
 from ..shared import cut
 from ..spec import PageModel, SketchSpec
 from .cells import as_queries, lifespans
-from .forest import Forest, build_forest, span
+from .forest import Forest, build_forest, history
 from .sketches import count_sketches
 from .temporal import build_time_tree
 
@@ -66,7 +66,7 @@ def grid_pyramid(points: DataFrame, res: int, spec: SketchSpec, pages: PageModel
     """A forest without a spatial tree: nodes are known from their codes."""
     pages = pages or PageModel()
     cells = cut(grid_cells(points, res, spec), "grid-cells")
-    lo, hi = span(cells) if t_min is None or t_max is None else (t_min, t_max)
+    lo, hi = history(cells, t_min, t_max)
     nodes = cut(pyramid_cells(cells, res, spec), "pyramid-cells")
     trees = cut(build_time_tree(lifespans(nodes, spec, lo, hi, "snode"), spec, pages.fanout(spec)), "tnodes")
     return Forest(spec, pages, None, trees, nodes, lo, hi)

@@ -70,7 +70,7 @@ def size_report(tnodes: DataFrame, n_tuples: int, spec: SketchSpec, pages: PageM
 
 def heights(tnodes: DataFrame) -> DataFrame:
     """``height, trees``: how many temporal trees have each height."""
-    return tnodes.groupBy("snode").agg((F.first("top") + 1).alias("height")).groupBy("height").agg(F.count(F.lit(1)).alias("trees"))
+    return tnodes.groupBy("snode").agg((F.max("tlevel") + 1).alias("height")).groupBy("height").agg(F.count(F.lit(1)).alias("trees"))
 
 
 def speedup(slow: DataFrame, fast: DataFrame, column: str = "pages") -> DataFrame:

@@ -11,7 +11,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.bits import first_zeros, ones, prefix_mask, union_exprs
-from ..shared import cut
+from ..shared import cut, delete, folder
 from ..spec import SketchSpec
 from .cells import answers
 from .forest import Forest
@@ -60,45 +60,61 @@ def pruned_rounds(forest: Forest, queries: DataFrame, prune: str = "prefix", ord
 
     In each round, of every query: the first zeros that are still possible are
     those of the result OR all that pends; entries that add nothing below them
-    go; the children of the ``batch`` best (None: all) are read. The result and
-    the frontier stay tables and are written once a round, so the plan stays
-    small and no executor is needed twice.
+    go; the children of the ``batch`` best (None: all) are read. Result and
+    frontier are one table, written once a round in place of the last one, so the
+    plan stays small and no executor is needed twice.
     """
     spec = forest.spec
     if prune not in PRUNES or order not in ORDERS:
         raise ValueError(f"prune is one of {PRUNES}, order of {ORDERS}")
     covered = cut(cover(forest.snodes, queries), "cover")
-    entry = ["qid", "snode", "tlevel", "entry", "q_t_lo", "q_t_hi"]
-    at = cut(reads(forest, queries, covered).filter("p_from IS NULL"), "roots")
-    result = at.filter("kind = 'take'").groupBy("qid").agg(*union_exprs(spec))
-    pend = at.filter("kind = 'descend'").select(*entry, *spec.words)
-    pages = covered.groupBy("qid").agg(F.count(F.lit(1)).alias("temporal_pages"))
+    entry = ["snode", "tlevel", "entry", "q_t_lo", "q_t_hi"]
+    first = reads(forest, queries, covered).filter("p_from IS NULL")
+    roots = covered.groupBy("qid").agg(F.count(F.lit(1)).alias("pages"))
+    nothing = [F.lit(None).cast(t).alias(c) for c, t in zip(entry, ("long", "int", "long", "int", "int"), strict=True)]
+
+    def state(result: DataFrame, pages: DataFrame, pending: DataFrame) -> DataFrame:
+        """A query's result, with its pages so far, and its frontier, as rows of one table."""
+        done = pages.join(result, "qid", "left").na.fill(0, spec.words)
+        done = done.select("qid", *nothing, *spec.words, "pages")
+        return cut(done.unionByName(pending.select("qid", *[F.col(c).cast(t).alias(c) for c, t in zip(entry, ("long", "int", "long", "int", "int"), strict=True)], *spec.words, F.lit(None).cast("long").alias("pages"))), "search-round")
+
+    now = state(first.filter("kind = 'take'").groupBy("qid").agg(*union_exprs(spec)), roots, first.filter("kind = 'descend'"))
     rounds = 0
     while True:
+        result, pend = now.filter("pages IS NOT NULL"), now.filter("pages IS NULL")
         r = result.select("qid", *[F.col(w).alias("r_" + w) for w in spec.words])
-        possible = pend.select("qid", *spec.words).unionByName(result).groupBy("qid").agg(*[F.bit_or(w).alias("s_" + w) for w in spec.words])
-        rated = pend.join(possible, "qid").join(r, "qid", "left").na.fill(0, ["r_" + w for w in spec.words])
+        possible = now.groupBy("qid").agg(*[F.bit_or(w).alias("s_" + w) for w in spec.words])
+        rated = pend.join(possible, "qid").join(r, "qid")
         mask = prefix_mask(spec, first_zeros(spec, "s_")) if prune == "prefix" else None
         if prune != "none":
             rated = rated.filter(~_useless(spec, mask))
         gain = reduce(lambda a, b: a + b, [F.bit_count(F.col(w).bitwiseAND(F.bitwise_not(F.col("r_" + w)))) for w in spec.words])
         rank = {"ones": ones(spec).desc(), "gain": gain.desc(), "fifo": F.col("tlevel").desc()}[order]
-        place = F.row_number().over(Window.partitionBy("qid").orderBy(rank, "snode", "tlevel", "entry"))
-        rated = cut(rated.withColumn("__place", place).select(*entry, *spec.words, "__place"), "frontier")
+        rated = rated.select("qid", *entry, *spec.words, F.row_number().over(Window.partitionBy("qid").orderBy(rank, "snode", "tlevel", "entry")).alias("__place"))
         chosen = rated if batch is None else rated.filter(F.col("__place") <= batch)
-        if rated.isEmpty():
-            break
-        rounds += 1
-        pages = cut(pages.unionByName(chosen.groupBy("qid").agg(F.count(F.lit(1)).alias("temporal_pages"))).groupBy("qid").agg(F.sum("temporal_pages").alias("temporal_pages")), "pages")
         want = chosen.select("qid", "snode", (F.col("tlevel") - 1).alias("tlevel"), F.col("entry").alias("page"), "q_t_lo", "q_t_hi")
         read = forest.tnodes.join(want, ["snode", "tlevel", "page"]).filter(meets())
-        read = cut(read.withColumn("kind", F.when(within() | (F.col("tlevel") == 0), "take").otherwise("descend")), "read")
-        result = cut(result.unionByName(read.filter("kind = 'take'").select("qid", *spec.words)).groupBy("qid").agg(*union_exprs(spec)), "result")
-        pend = read.filter("kind = 'descend'").select(*entry, *spec.words)
+        read = read.withColumn("kind", F.when(within() | (F.col("tlevel") == 0), "take").otherwise("descend"))
+        found = result.select("qid", *spec.words).unionByName(read.filter("kind = 'take'").select("qid", *spec.words)).groupBy("qid").agg(*union_exprs(spec))
+        more = chosen.groupBy("qid").agg(F.count(F.lit(1)).alias("more"))
+        pages = result.select("qid", "pages").join(more, "qid", "left").select("qid", (F.col("pages") + F.coalesce("more", F.lit(0))).alias("pages"))
+        left = read.filter("kind = 'descend'").select("qid", *entry, *spec.words)
         if batch is not None:
-            pend = pend.unionByName(rated.filter(F.col("__place") > batch).select(*entry, *spec.words))
-    log = spatial_pages(forest.snodes, queries).join(pages, "qid", "left").na.fill(0).withColumn("rounds", F.lit(rounds))
-    return result, log
+            left = left.unionByName(rated.filter(F.col("__place") > batch).select("qid", *entry, *spec.words))
+        after = state(found, pages, left)
+        sums = F.sum("pages"), F.count(F.when(F.col("pages").isNull(), 1))
+        read_before, read_now, waiting = now.agg(sums[0]).first()[0], *after.agg(*sums).first()
+        if read_before != read_now:
+            rounds += 1
+        if (old := folder(now)) is not None:
+            delete(forest.tnodes.sparkSession, old)
+        now = after
+        if not waiting:
+            break
+    result = now.filter("pages IS NOT NULL")
+    log = spatial_pages(forest.snodes, queries).join(result.select("qid", F.col("pages").alias("temporal_pages")), "qid", "left").na.fill(0).withColumn("rounds", F.lit(rounds))
+    return result.select("qid", *spec.words), log
 
 
 def pruned_heap(forest: Forest, queries: DataFrame, prune: str = "prefix", order: str = "ones", covered: DataFrame | None = None, spatial: bool = True) -> DataFrame:

@@ -24,6 +24,23 @@ def new_path(spark: SparkSession, name: str) -> str:
     return f"{shared_dir(spark)}/stsketch-{name}-{uuid.uuid4().hex}"
 
 
+def filesystem(spark: SparkSession, path: str):
+    """The file system of a path, and the path for it."""
+    at = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    return at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()), at
+
+
+def delete(spark: SparkSession, path: str) -> None:
+    fs, at = filesystem(spark, path)
+    fs.delete(at, True)
+
+
+def folder(df: DataFrame) -> str | None:
+    """Where a table that ``cut`` has written lies."""
+    files = df.inputFiles()
+    return files[0].rpartition("/")[0] if files else None
+
+
 def cut(df: DataFrame, name: str) -> DataFrame:
     """``df`` written as Parquet and read again: later steps don't repeat it, and survive lost executors."""
     path = new_path(df.sparkSession, name)

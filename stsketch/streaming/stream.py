@@ -6,6 +6,7 @@ into the same bits, so at-least-once delivery is enough.
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 import pandas as pd
@@ -14,8 +15,8 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..functions.bits import union_exprs
-from ..operators.cells import cell_sketches
-from ..shared import new_path
+from ..operators.cells import cell_sketches, lifespans
+from ..shared import cut, delete, filesystem, folder, new_path
 from ..spec import SketchSpec
 
 
@@ -31,35 +32,73 @@ def rate_observations(spark: SparkSession, rows_per_second: int = 1000, regions:
 
 
 class CellStore:
-    """The current cells as a table that each batch replaces by its union with the new ones.
+    """The current cells, in a folder for each step; a batch replaces those of its own steps by their union with the new ones.
 
-    A batch writes a new folder and then moves the pointer, so a batch that
-    fails and comes again finds the old state.
+    ``path`` holds numbered lists of the steps' folders. A batch writes its
+    folders and then a new list, so a batch that fails and comes again finds the
+    old state, and a store that is opened again goes on with the last list.
+    Folders that the list before the last no longer names are deleted.
     """
 
-    def __init__(self, spark: SparkSession, spec: SketchSpec) -> None:
-        self.spark, self.spec, self.path = spark, spec, None
+    def __init__(self, spark: SparkSession, spec: SketchSpec, path: str | None = None) -> None:
+        self.spark, self.spec = spark, spec
+        self.path = (path or new_path(spark, "stream-cells")).rstrip("/")
+
+    def lists(self) -> list[int]:
+        """The numbers of the finished lists, in order."""
+        fs, at = filesystem(self.spark, self.path)
+        if not fs.exists(at):
+            return []
+        names = [f.getPath().getName() for f in fs.listStatus(at)]
+        done = lambda n: fs.exists(filesystem(self.spark, f"{self.path}/{n}/_SUCCESS")[1])
+        return sorted(int(n.removeprefix("list-")) for n in names if n.startswith("list-") and done(n))
+
+    def folders(self, number: int | None = None) -> dict[int, str]:
+        """The folder of each step; as many as there are steps."""
+        known = self.lists()
+        if not known:
+            return {}
+        rows = self.spark.read.schema("t int, folder string").parquet(f"{self.path}/list-{known[-1] if number is None else number}").collect()
+        return {r.t: r.folder for r in rows}
+
+    def read(self, folders: list[str]) -> DataFrame:
+        words = ", ".join(f"{w} long" for w in self.spec.words)
+        schema = f"region_id long, t int, {words}"
+        return self.spark.read.schema(schema).parquet(*folders) if folders else self.spark.createDataFrame([], schema)
 
     def cells(self) -> DataFrame:
-        if self.path is None:
-            words = ", ".join(f"{w} long" for w in self.spec.words)
-            return self.spark.createDataFrame([], f"region_id long, t int, {words}")
-        return self.spark.read.parquet(self.path)
+        return self.read(sorted(self.folders().values()))
 
     def merge_batch(self, obs: DataFrame, _epoch: int | None = None) -> None:
-        new = cell_sketches(obs, self.spec)
-        if self.path is not None:
-            new = self.cells().unionByName(new).groupBy("region_id", "t").agg(*union_exprs(self.spec))
-        path = new_path(self.spark, "stream-cells")
-        new.write.parquet(path)
-        self.path = path
-
-
-def stream_cells(stream: DataFrame, spec: SketchSpec, to_observations: Callable[[DataFrame], DataFrame] = lambda d: d) -> DataFrame:
-    """Runs the stream until its present input is read and returns the cells."""
-    store = CellStore(stream.sparkSession, spec)
+        new = cut(cell_sketches(obs, self.spec), "batch-cells")
+        steps = sorted(r.t for r in new.select("t").distinct().collect())
+        if not steps:
+            return
+        known = self.lists()
+        now = self.folders()
+        merged = self.read([now[t] for t in steps if t in now]).unionByName(new).groupBy("region_id", "t").agg(*union_exprs(self.spec))
+        at = f"{self.path}/batch-{uuid.uuid4().hex}"
+        merged.withColumn("step", F.col("t")).repartition("step").write.partitionBy("step").parquet(at)
+        listed = [(t, f"{at}/step={t}" if t in set(steps) else now[t]) for t in sorted({*now, *steps})]
+        number = known[-1] + 1 if known else 0
+        self.spark.createDataFrame(listed, "t int, folder string").coalesce(1).write.mode("overwrite").parquet(f"{self.path}/list-{number}")
+        for old in known[:-1]:
+            for gone in set(self.folders(old).values()) - set(now.values()) - {f for _, f in listed}:
+                delete(self.spark, gone)
+            delete(self.spark, f"{self.path}/list-{old}")
+        if (written := folder(new)) is not None:
+            delete(self.spark, written)
+
+
+def stream_cells(stream: DataFrame, spec: SketchSpec, to_observations: Callable[[DataFrame], DataFrame] = lambda d: d, path: str | None = None) -> DataFrame:
+    """Runs the stream until its present input is read and returns the cells.
+
+    With a ``path`` both the cells and the stream's offsets stay there, and a
+    later run goes on from them.
+    """
+    store = CellStore(stream.sparkSession, spec, path)
     q = stream.writeStream.foreachBatch(lambda df, epoch: store.merge_batch(to_observations(df), epoch))
-    q = q.option("checkpointLocation", new_path(stream.sparkSession, "stream-checkpoint")).trigger(availableNow=True).start()
+    q = q.option("checkpointLocation", f"{store.path}/offsets").trigger(availableNow=True).start()
     q.awaitTermination()
     return store.cells()
 
@@ -98,8 +137,9 @@ def stream_lifespans(cells: DataFrame, spec: SketchSpec) -> DataFrame:
     """A streaming table of closed runs ``region_id, t_from, t_to, words`` from cells in order of time.
 
     State: the open run of each region. A cell whose words differ closes it; a
-    gap closes it and yields a run of zeros. A cell of a step already passed is
-    left to a batch rebuild.
+    gap closes it and yields a run of zeros. A region's last run stays open, and a
+    cell of a step already passed changes nothing here: ``settled_lifespans``
+    gives both from the stored cells.
     """
     words = spec.words
     shape = "region_id long, t_from int, t_to int, " + ", ".join(f"{w} long" for w in words)
@@ -128,3 +168,8 @@ def stream_lifespans(cells: DataFrame, spec: SketchSpec) -> DataFrame:
         yield pd.DataFrame(out, columns=["region_id", "t_from", "t_to", *words])
 
     return cells.groupBy("region_id").applyInPandasWithState(run, shape, held, "append", GroupStateTimeout.NoTimeout)
+
+
+def settled_lifespans(store: CellStore, t_min: int, t_max: int) -> DataFrame:
+    """All runs of the stored cells, late ones and the last of each region included."""
+    return lifespans(store.cells(), store.spec, t_min, t_max)

@@ -12,6 +12,7 @@ from stsketch.operators import boxtree, cells as C, countforest, exact, grid, me
 from stsketch.operators.forest import Forest, append, build_forest, load, save
 from stsketch.plans import workload
 from stsketch.sources import carriers
+from stsketch.shared import cut
 from stsketch.spec import PageModel, SketchSpec
 
 ONE = SketchSpec(bits=5, m=1)
@@ -239,12 +240,47 @@ def test_member_log_has_more_entries(obs, lattice, queries):
     assert rows(search.scan_search(a, queries), "qid", *SPEC.words) == rows(search.scan_search(b, queries), "qid", *SPEC.words)
 
 
-def test_append_is_rebuild(obs, lattice, queries):
+ENTRY = ("snode", "tlevel", "page", "entry", "t_from", "t_to", "p_from", "p_to", "open", *SPEC.words)
+
+
+def sorted_rows(df, *cols):
+    return sorted((tuple(r) for r in df.select(*cols).collect()), key=repr)
+
+
+@pytest.mark.parametrize(("aligned", "log"), [(False, "value"), (False, "member"), (True, "value")])
+def test_append_is_rebuild(obs, lattice, aligned, log):
+    cells = C.cell_sketches(obs, SPEC).filter("region_id <> 55 OR t >= 22")  # one region is seen late
+    how = {"aligned": aligned, "log": log}
+    pages = PageModel(page=200)  # 3 entries a page
+    f = build_forest(cells.filter("t < 8 AND NOT (region_id = 7 AND t = 3)"), lattice, SPEC, pages, 0, 7, **how)
+    f = append(f, cells.filter("t = 8"))
+    f = append(f, cells.filter("t BETWEEN 9 AND 19"))
+    f = append(f, cells.filter("t = 20 OR (region_id = 7 AND t = 3)"))
+    f = append(append(f, cells.filter("t > 20")), cells.filter("t = 25"))
+    whole = build_forest(cells, lattice, SPEC, pages, 0, 29, **how)
+    assert sorted_rows(f.tnodes, *ENTRY) == sorted_rows(whole.tnodes, *ENTRY)
+    from stsketch.operators.forest import compact
+
+    assert sorted_rows(compact(f).tnodes, *ENTRY) == sorted_rows(whole.tnodes, *ENTRY)
+
+
+@pytest.mark.parametrize("aligned", [False, True])
+def test_append_touches_open_pages_only(obs, lattice, monkeypatch, aligned):
+    from stsketch.operators import forest as module
+
     cells = C.cell_sketches(obs, SPEC)
-    early = build_forest(cells.filter("t < 20 AND NOT (region_id = 7 AND t = 3)"), lattice, SPEC, PageModel(page=448), 0, 19)
-    late = append(append(early, cells.filter("t >= 20 OR (region_id = 7 AND t = 3)")), cells.filter("t = 25"))
-    whole = build_forest(cells, lattice, SPEC, PageModel(page=448), 0, 29)
-    assert rows(late.tnodes, "snode", "tlevel", "entry", "t_from", "t_to", *SPEC.words) == rows(whole.tnodes, "snode", "tlevel", "entry", "t_from", "t_to", *SPEC.words)
+    pages = PageModel(page=200)
+    f = build_forest(cells.filter("t < 29"), lattice, SPEC, pages, 0, 28, aligned=aligned)
+    written = {}
+    monkeypatch.setattr(module, "cut", lambda df, name: written.setdefault(name, cut(df, name)))
+    append(f, cells.filter("t = 29"))
+    assert written["open-pages"].count() < 0.5 * f.tnodes.count()
+    assert "new-trees" not in written and "node-cells" not in written
+
+
+def test_cells_outside_of_the_history_are_an_error(obs, lattice):
+    with pytest.raises(ValueError):
+        build_forest(C.cell_sketches(obs, SPEC), lattice, SPEC, None, 0, 20)
 
 
 def test_save_load(forest, queries, spark, tmp_path):

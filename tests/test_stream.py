@@ -29,6 +29,28 @@ def test_files_in_any_order_and_twice(spark, sf001, tmp_path):
     assert rows(got, "region_id", "t", *SPEC.words) == rows(want, "region_id", "t", *SPEC.words)
 
 
+def test_a_store_goes_on_after_a_restart(spark, sf001, tmp_path):
+    e = carriers.table(spark, sf001, "events")
+    src, at = tmp_path / "in", str(tmp_path / "store")
+    read = lambda: stream.stream_cells(stream.observation_stream(spark, str(src), EVENTS), SPEC, carriers.click_rows, at)
+    e.filter("event_id % 3 = 0").coalesce(1).write.parquet(str(src))
+    first = read().count()
+    days = F.datediff("ts", F.lit("2024-01-01"))
+    e.filter((F.col("event_id") % 3 != 0) & (days < 4)).coalesce(1).write.mode("append").parquet(str(src))
+    store = stream.CellStore(spark, SPEC, at)
+    before = store.folders()
+    assert first == store.cells().count() and read().count() >= first
+    after = store.folders()
+    # steps without a new report stay where they are
+    assert {t for t in after if after[t] != before.get(t)} <= {0, 1, 2, 3} and len(after) > 4
+    e.filter((F.col("event_id") % 3 != 0) & (days >= 4)).coalesce(1).write.mode("append").parquet(str(src))
+    got, want = read(), C.cell_sketches(carriers.click(spark, sf001), SPEC)
+    assert rows(got, "region_id", "t", *SPEC.words) == rows(want, "region_id", "t", *SPEC.words)
+    runs = stream.settled_lifespans(store, 0, 29)
+    assert rows(runs, "region_id", "t_from", "t_to") == rows(C.lifespans(want, SPEC, 0, 29), "region_id", "t_from", "t_to")
+    assert len(store.lists()) <= 2
+
+
 def run(df, tmp_path, mode):
     q = df.writeStream.outputMode(mode).format("memory").queryName("out").option("checkpointLocation", str(tmp_path / "c")).trigger(availableNow=True).start()
     q.awaitTermination()
