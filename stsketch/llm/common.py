@@ -64,16 +64,27 @@ def cut(df: DataFrame, name: str, keep: bool = False) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+ROWS = "spark.sql.execution.arrow.maxRecordsPerBatch"
+
+
+def limit_batches(spark: SparkSession, rows: int = 1000) -> None:
+    """From now on the session sends Python this many rows at a time at most: whole texts fill memory on both sides.
+
+    A setting for the session, as results are computed after the operator has returned.
+    """
+    if not 0 < int(spark.conf.get(ROWS)) <= rows:
+        spark.conf.set(ROWS, str(rows))
+
+
 @contextlib.contextmanager
-def small_batches(spark: SparkSession, rows: int = 1000) -> Iterator[None]:
-    """Jobs of this block send Python so many rows at a time: rows that hold whole texts fill memory on both sides."""
-    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
-    before = spark.conf.get(key)
-    spark.conf.set(key, str(rows))
+def batches(spark: SparkSession, rows: int = 10_000) -> Iterator[None]:
+    """Jobs of this block send Python so many rows at a time: for short rows."""
+    before = spark.conf.get(ROWS)
+    spark.conf.set(ROWS, str(rows))
     try:
         yield
     finally:
-        spark.conf.set(key, before)
+        spark.conf.set(ROWS, before)
 
 
 def ascii_lower(c: Column) -> Column:

@@ -38,6 +38,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import StringType, StructField, StructType
 
+from .common import limit_batches
+
 #: Elements of the HTML standard by what they mean here.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 BLOCKS = frozenset(
@@ -293,6 +295,7 @@ def main_text(html: str | None, sigma: float = SIGMA, threshold: float = THRESHO
 
 def extract(pages: DataFrame, sigma: float = SIGMA, threshold: float = THRESHOLD) -> DataFrame:
     """``page_id, url, text``: the main text of every page."""
+    limit_batches(pages.sparkSession)
     thin = pages.select("page_id", "url", "html")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -31,7 +31,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, BinaryType, BooleanType, LongType, StringType, StructField, StructType
 
-from .common import LAST_ID, cut, parts
+from .common import LAST_ID, cut, limit_batches, parts
 
 BLOCK = 65_536
 HASHES = 2
@@ -134,6 +134,7 @@ def dedup_lines(docs: DataFrame, least: int = MIN_CHARS, least_bits: int = 1 <<
     their lines except in the smallest ``doc_id`` that holds them.
     """
     spark = docs.sparkSession
+    limit_batches(spark)
     rest = [c for c in docs.columns if c not in ("text", "n_lines", "n_dropped")]
     docs = docs.select(*[F.col(f"`{c}`") for c in rest], F.coalesce("text", F.lit("")).alias("text"))
     bits = filter_bits(docs, least_bits, max_bits)

@@ -29,6 +29,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, DoubleType
 
+from .common import limit_batches
+
 FOLDS = 5
 THRESHOLD = 0.3
 FEATURES = (
@@ -58,6 +60,7 @@ def statistics(text: bytes) -> list[float]:
 
 def with_statistics(docs: DataFrame) -> DataFrame:
     """Adds ``__f``, the array of statistics; the text isn't sent back."""
+    limit_batches(docs.sparkSession)
 
     @F.pandas_udf(ArrayType(DoubleType()))
     def run(texts):  # noqa: ANN001, ANN202

@@ -39,7 +39,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, parts, scratch
+from .common import batches, cut, limit_batches, parts, scratch
 
 SEGMENTS, SEGMENT_BITS = 32, 2
 #: What dealing a fingerprint into one grid costs, in comparisons of two fingerprints.
@@ -66,6 +66,7 @@ def fingerprint(text: bytes, shingle: int) -> int:
 
 def fingerprints(docs: DataFrame, shingle: int = 4) -> DataFrame:
     """``doc_id, fp``: fp holds the 64 bits as a BIGINT."""
+    limit_batches(docs.sparkSession)
     kind = docs.schema["doc_id"].dataType
     thin = docs.select("doc_id", F.coalesce(F.col("text"), F.lit("")).cast("binary").alias("text"))
 
@@ -203,7 +204,8 @@ def near_duplicates(docs: DataFrame, shingle: int = 4, distance: int = 4, groups
         groups = groups or groups_for(same.count(), distance)
         # Nodes are numbered by fingerprint: an id may be null or shared by several rows.
         nodes = same.select(F.col("fp").alias("node"), "fp")
-        comp = components(links(nodes, distance, groups))
+        with batches(docs.sparkSession):
+            comp = components(links(nodes, distance, groups))
         grouped = cut(same.join(comp, same["fp"] == comp["node"], "left").select("fp", "least", F.coalesce("component", "fp").alias("component")), "joined", keep=True)
     smallest = grouped.groupBy("component").agg(F.min("least").alias("component_id"))
     known = grouped.join(smallest, "component").select(F.col("fp").alias("k"), "component_id")
