@@ -13,6 +13,22 @@ from .cells import as_queries
 AXES = ("t", "x", "y")
 
 
+#: Buckets of an axis that a group's points are counted by before they are ranked.
+BUCKETS = 64
+
+
+def ranked(points: DataFrame, keys: list[str], major: str | None, axis: str) -> DataFrame:
+    """Adds ``rank``, from 0, within ``keys``: by ``major``, then ``axis`` (in the unit interval), then ``object_id``."""
+    bucket = F.least(F.greatest(F.floor(F.col(axis) * BUCKETS), F.lit(0)), F.lit(BUCKETS - 1)).cast("int")
+    at = [*([major] if major else []), "__bucket"]
+    p = cut(points.withColumn("__bucket", bucket), "bucketed-points")
+    counts = p.groupBy(*keys, *at).agg(F.count(F.lit(1)).alias("__n"))
+    before = (Window.partitionBy(*keys) if keys else Window.partitionBy(F.lit(0))).orderBy(*at).rowsBetween(Window.unboundedPreceding, -1)
+    offsets = counts.select(*keys, *at, F.coalesce(F.sum("__n").over(before), F.lit(0)).alias("__from"))  # steps or groups times BUCKETS rows
+    inside = F.row_number().over(Window.partitionBy(*keys, *at).orderBy(axis, "object_id")) - 1
+    return p.withColumn("__in", inside).join(offsets, [*keys, *at]).withColumn("rank", F.col("__from") + F.col("__in")).drop("__bucket", "__from", "__in")
+
+
 class BoxTree:
     """Points with their leaf page, and a table of nodes: ``level, node, box``."""
 
@@ -21,9 +37,10 @@ class BoxTree:
 
     @classmethod
     def build(cls, points: DataFrame, page_points: int = 64, fanout: int = 36) -> BoxTree:
-        """Sort-tile packing. Ranks over time are sums of counts by step, so no task ranks all points.
+        """Sort-tile packing; ties are in the order of ``object_id``.
 
-        Ties are in the order of ``object_id``.
+        A rank is the points before the point's bucket, from a small table of
+        counts, and its rank within the bucket, so no task ranks a whole slab.
         """
         points = points.filter("t IS NOT NULL AND x IS NOT NULL AND y IS NOT NULL AND object_id IS NOT NULL")
         n = points.count()
@@ -31,13 +48,9 @@ class BoxTree:
         cuts = max(1, math.ceil(pages ** (1 / 3)))
         slab = math.ceil(pages / cuts) * page_points
         strip = math.ceil(math.ceil(pages / cuts) / cuts) * page_points
-        before = Window.orderBy("t").rowsBetween(Window.unboundedPreceding, -1)
-        offsets = points.groupBy("t").agg(F.count(F.lit(1)).alias("n")).select(F.col("t"), F.coalesce(F.sum("n").over(before), F.lit(0)).alias("from"))
-        p = points.join(F.broadcast(offsets), "t")  # a row for each step
-        rank = lambda *k: F.row_number().over(Window.partitionBy(*k[:-1]).orderBy(k[-1], "object_id")) - 1
-        p = p.withColumn("a", F.floor((F.col("from") + rank("t", "x")) / slab).cast("long"))
-        p = p.withColumn("b", F.floor(rank("a", "x") / strip).cast("long"))
-        p = p.withColumn("c", F.floor(rank("a", "b", "y") / page_points).cast("long"))
+        p = ranked(points.select(*AXES, "object_id"), [], "t", "x").withColumn("a", F.floor(F.col("rank") / slab).cast("long")).drop("rank")
+        p = ranked(p, ["a"], None, "x").withColumn("b", F.floor(F.col("rank") / strip).cast("long")).drop("rank")
+        p = ranked(p, ["a", "b"], None, "y").withColumn("c", F.floor(F.col("rank") / page_points).cast("long")).drop("rank")
         width = math.ceil(strip / page_points)
         p = p.withColumn("leaf", (F.col("a") * math.ceil(slab / strip) + F.col("b")) * width + F.col("c"))
         p = cut(p.select(*AXES, "object_id", "leaf"), "boxed-points")

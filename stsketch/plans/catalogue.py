@@ -12,7 +12,7 @@ from .. import sql
 from ..functions.bits import any_set, k_total, ones, union_exprs
 from ..operators import boxtree, cells as C, countforest, exact, grid, measures, plug, rules, search, sketches, spatial, sumsketch, temporal
 from ..operators.forest import Forest, build_forest
-from ..shared import cut
+from ..shared import cut, filesystem
 from ..sources import carriers
 from ..spec import PageModel, SketchSpec
 from ..streaming import stream
@@ -25,12 +25,31 @@ RES, HORIZON = 25, 3
 _kept: dict[tuple, object] = {}
 
 
+def stamp(spark: SparkSession, sf_dir: str) -> tuple:
+    """The files of a folder, with their lengths and times."""
+    fs, at = filesystem(spark, sf_dir)
+    return tuple(sorted((f.getPath().getName(), f.getLen(), f.getModificationTime()) for f in fs.listStatus(at)))
+
+
+def stands(spark: SparkSession, made: object) -> bool:
+    """The tables of an index haven't been deleted meanwhile."""
+    frames = [v for v in vars(made).values() if isinstance(v, DataFrame)]
+    files = [f.inputFiles()[:1] for f in frames]
+    return all(fs.exists(at) for f in files for fs, at in (filesystem(spark, x) for x in f))
+
+
 def once(spark: SparkSession, sf_dir: str, name: str, make):
-    """An index that several queries read is built once a session."""
+    """An index that several queries read is built once a session, and again if the folder has changed or its tables are gone."""
     key = (spark.sparkContext.applicationId, sf_dir, name)
-    if key not in _kept:
-        _kept[key] = make()
-    return _kept[key]
+    now = stamp(spark, sf_dir)
+    if key not in _kept or _kept[key][0] != now or not stands(spark, _kept[key][1]):
+        _kept[key] = (now, make())
+    return _kept[key][1]
+
+
+def forget() -> None:
+    """Indexes are built anew from here on."""
+    _kept.clear()
 
 
 def click(spark, d, **k):
