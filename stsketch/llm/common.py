@@ -13,7 +13,6 @@ from pyspark.sql import functions as F
 #: ASCII white space, as a Java and Python character class.
 SPACE = r"[\x20\x09-\x0D]"
 NOT_SPACE = r"[^\x20\x09-\x0D]"
-LAST_ID = 2**63 - 1
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

@@ -31,7 +31,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, BinaryType, BooleanType, LongType, StringType, StructField, StructType
 
-from .common import LAST_ID, cut, limit_batches, parts
+from .common import cut, limit_batches, parts
 
 BLOCK = 65_536
 HASHES = 2
@@ -168,7 +168,8 @@ def dedup_lines(docs: DataFrame, least: int = MIN_CHARS, least_bits: int = 1 <<
 
     marked = StructType([*docs.schema.fields, StructField("__keys", ArrayType(BinaryType()))])
     dirty = cut(docs.mapInArrow(probe(True), marked).withColumn("__row", F.monotonically_increasing_id()), "line-suspects")
-    holder = F.coalesce(F.col("doc_id"), F.lit(LAST_ID)).alias("holder")
+    # in this order a null id comes after all others, and is one document
+    holder = F.struct(F.col("doc_id").isNull().alias("no_id"), F.col("doc_id").alias("id")).alias("holder")
     held = dirty.select("__row", holder, F.explode("__keys").alias("key"))
     confirmed = held.groupBy("key").agg(F.min("holder").alias("first"), F.max("holder").alias("last")).filter("first < last").select("key", "first")
     # as a table of its own it is dealt anew for the join, and Spark can then split a key with very many holders

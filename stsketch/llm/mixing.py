@@ -131,21 +131,37 @@ def mix_table(docs: DataFrame, **params) -> DataFrame:
     return p.repartitionByRange(parts(docs.sparkSession), "first_position", "doc_id").sortWithinPartitions("first_position", "doc_id")
 
 
+def _numbered(rows: DataFrame, docs: DataFrame) -> DataFrame:
+    """Adds ``__k``, the place of a row among those that share id, source and size.
+
+    They may be very many (a null id): places are counted by ranges of a hash of
+    the row, and rows are ranked within a range.
+    """
+    ranges = max(64, 2 * parts(docs.sparkSession))
+    own = F.xxhash64(*[F.col(f"`{f.name}`") for f in docs.schema.fields if "map<" not in f.dataType.simpleString() and f.dataType.typeName() != "variant"])
+    rows = rows.withColumn("__h", own).withColumn("__r", F.floor(F.shiftrightunsigned("__h", 1) / F.lit(float(2**63)) * ranges).cast("int"))
+    keys = ["doc_id", "source", "__size"]
+    sums = rows.groupBy(*keys, "__r").agg(F.count(F.lit(1)).alias("__n"))
+    earlier = Window.partitionBy(*keys).orderBy("__r").rowsBetween(Window.unboundedPreceding, -1)
+    offsets = sums.select(F.col("doc_id").alias("o_id"), F.col("source").alias("o_source"), F.col("__size").alias("o_size"), F.col("__r").alias("o_r"), F.coalesce(F.sum("__n").over(earlier), F.lit(0)).alias("__from"))
+    inside = F.row_number().over(Window.partitionBy(*keys, "__r").orderBy("__h")) - 1
+    same = F.col("doc_id").eqNullSafe(F.col("o_id")) & F.col("source").eqNullSafe(F.col("o_source")) & (F.col("__size") == F.col("o_size")) & (F.col("__r") == F.col("o_r"))
+    out = rows.withColumn("__in", inside).join(offsets, same)
+    return out.withColumn("__k", (F.col("__from") + F.col("__in")).cast("long")).drop("__h", "__r", "__in", "__from", "o_id", "o_source", "o_size", "o_r")
+
+
 def mix(docs: DataFrame, **params) -> DataFrame:
     """The mix itself: the rows of ``docs``, each as often as it is read, in the order of training.
 
-    Same columns as ``docs``. Rows equal in (doc_id, source, size) but not in
-    text are told apart by a rank over their text's hash.
+    Same columns as ``docs``. Rows equal in (doc_id, source, size) are told apart
+    by a rank over a hash of the whole row; those equal in all are interchangeable.
     """
     p = plan(docs, **params).select(F.col("doc_id").alias("m_id"), F.col("source").alias("m_source"), F.col("size").alias("m_size"), F.struct("rows", "source_size", "target", "slope", "rounds", "extra", "before").alias("__m"))
     cols = [F.col(f"`{c}`") for c in docs.columns]
     sized = docs.select(*cols, word_count(F.col("text")).alias("__size"))
     one = sized.join(p, F.col("doc_id").eqNullSafe(F.col("m_id")) & F.col("source").eqNullSafe(F.col("m_source")) & (F.col("__size") == F.col("m_size")))
     lone = one.filter("__m.rows = 1").withColumn("__k", F.lit(0).cast("long"))
-    # Only rows that share id, source and size are ranked.
-    w = Window.partitionBy("doc_id", "source", "__size").orderBy(F.xxhash64("text"))
-    many = one.filter("__m.rows > 1").withColumn("__k", (F.row_number().over(w) - 1).cast("long"))
-    one = lone.unionByName(many)
+    one = lone.unionByName(_numbered(one.filter("__m.rows > 1"), docs))
     copies = F.col("__m.rounds") + F.when(F.col("__k") < F.col("__m.extra"), 1).otherwise(0)
     one = one.filter(copies > 0).withColumn("__round", F.explode(F.sequence(F.lit(0).cast("long"), copies - 1)))
     part = (F.col("__round") * F.col("__m.source_size") + F.col("__m.before") + F.col("__k") * F.col("__size")).cast("double") / F.greatest(F.col("__m.target"), F.lit(1.0))

@@ -1,9 +1,10 @@
 """Plain Python versions of the operators, for comparison."""
 
 import hashlib
+import math
 import re
 import zlib
-from collections import defaultdict
+from collections import Counter, defaultdict
 from itertools import groupby
 
 import xxhash
@@ -138,6 +139,32 @@ def secrets(docs):
     return out
 
 
+def quality(text, model, features):
+    """The statistics of a text by their definitions, and the score of a model of rules."""
+    text = (text or "").encode()
+    words, lines = re.findall(rb"[^ \t\n\v\f\r]+", text), re.split(rb"\n", text)
+    n, m, k = max(1, len(text)), max(1, len(words)), len(lines)
+    chars = Counter(text)
+    share = lambda test: sum(v for c, v in chars.items() if test(chr(c))) / n
+    stops = ".,;:!?"
+    symbol = lambda c: "!" <= c <= "~" and not c.isalnum() and c not in stops
+    blank = lambda c: c in " \t\n\v\f\r"
+    kinds = Counter(words)
+    got = {
+        "chars": len(text), "words": len(words), "lines": k, "word_length": (len(text) - share(blank) * n) / m, "line_words": len(words) / k,
+        "distinct_words": len(kinds) / m, "distinct_lines": len(set(lines)) / k, "top_word": max(kinds.values(), default=0) / m, "repeats": sum(a == b for a, b in zip(words, words[1:])) / m,
+        "upper": share(lambda c: "A" <= c <= "Z"), "digits": share(lambda c: "0" <= c <= "9"), "spaces": share(blank), "symbols": share(symbol), "stops": share(lambda c: c in stops),
+        "upper_words": sum(w.isupper() and len(w) > 1 for w in words) / m, "symbol_words": sum(any(symbol(chr(c)) for c in w) for w in kinds) / max(1, len(kinds)),
+        "bars": text.count(b"|") / m, "long_words": sum(len(w) > 20 for w in words) / m,
+    }
+    f = [got[name] for name in features]
+    rules, z = model
+    for rule, weight in rules:
+        if all((f[i] <= bound) == at_most for i, at_most, bound in rule):
+            z += weight
+    return f, 1 / (1 + math.exp(-z))
+
+
 def secret_spans(docs, model, alphabet, threshold=1000):
     """All spans of each text: those of the patterns, and those that a table of ratios of character pairs adds."""
 

@@ -122,13 +122,21 @@ class TestDocuments:
         assert mixed.columns == table.columns
         assert Counter(pairs(mixed, "doc_id")) == Counter({(r.doc_id,): 0 for r in []}) + sum((Counter({(r.doc_id,): r.copies}) for r in out.collect()), Counter())
 
-    def test_quality(self, spark, sf01, table, kind):
+    def test_quality(self, spark, sf01, table, docs, kind):
         labels = spark.read.parquet(f"{sf01}/labels.parquet")
         model = quality.fit(table, labels)
         out = quality.score(table, model)
         assert out.count() == table.count()
         assert all(0 <= r.score <= 1 and r.predicted == (r.score >= 0.3) and r.held_out == (r.doc_id is not None and __import__("zlib").crc32(str(r.doc_id).encode()) % 5 == 0) for r in out.collect())
         assert quality.keep_good(table, labels).columns == table.columns
+        # against the definitions, with a model that has rules; a bound that a sum of shares meets may fall on either side
+        trained = quality.fit(docs, labels)
+        assert len(trained[0]) > 5
+        got = quality.score(quality.with_statistics(table).withColumnRenamed("__f", "stats"), trained).select("doc_id", "text", "stats", "score").collect()
+        for r in got:
+            stats, score = brute.quality(r.text, trained, quality.FEATURES)
+            assert np.allclose(r.stats, stats, rtol=1e-9, atol=1e-12)
+            assert abs(r.score - score) < 1e-9 or any(abs(stats[i] - bound) < 1e-9 for rule, _ in trained[0] for i, _, bound in rule)
         assert quality.fit(table, labels.limit(0))[0] == []
 
 
@@ -340,6 +348,11 @@ def test_repeated_rows_of_one_id(spark):
     rows = [(1, "a b c d e f g", "s")] * 300 + [(1, "other words here now", "s"), (2, "x y", None)]
     df = spark.createDataFrame(rows, "doc_id long, text string, source string")
     assert mixing.mix_table(df).count() == 302
+    mixed = mixing.mix(df)
+    assert mixed.count() == sum(r.copies for r in mixing.mix_table(df).collect())
+    assert sorted(mixed.collect(), key=str) == sorted(mixing.mix(df.repartition(5)).collect(), key=str)
+    clash = spark.createDataFrame([(2**63 - 1, "a line of the last id"), (None, "a line of the last id\nand another one"), (None, "and another one")], "doc_id long, text string")
+    assert sorted(map(str, pairs(linededup.dedup_lines(clash), "doc_id", "n_lines", "n_dropped"))) == sorted(map(str, [(2**63 - 1, 1, 0), (None, 2, 1), (None, 1, 0)]))
     assert sharding.shard_table(df).count() == 302
     assert neardup.keep_one(df).count() == 3
     assert linededup.dedup_lines(df).filter("n_dropped > 0").count() == 0
