@@ -107,3 +107,34 @@ def plan_cost(df: DataFrame) -> dict[str, int]:
     """Shuffles, broadcasts, scans and Python steps in the plan of ``df``."""
     text = df._jdf.queryExecution().executedPlan().toString()
     return {k: sum(w in line for line in text.split("\n")) for k, w in (("shuffles", " Exchange "), ("broadcasts", "BroadcastExchange"), ("scans", "FileScan"), ("python", "Pandas"))}
+
+
+def run_cost(df: DataFrame) -> dict[str, int]:
+    """Runs ``df`` and gives what its operators have counted: files, bytes and rows scanned, shuffles with their bytes and rows, broadcast bytes."""
+    query = df._jdf.queryExecution()
+    query.toRdd().count()
+    out = dict.fromkeys(("files", "scanned_bytes", "scanned_rows", "shuffles", "shuffled_bytes", "shuffled_rows", "broadcast_bytes"), 0)
+    wanted = {
+        "Scan": {"numFiles": "files", "filesSize": "scanned_bytes", "numOutputRows": "scanned_rows"},
+        "Exchange": {"shuffleBytesWritten": "shuffled_bytes", "shuffleRecordsWritten": "shuffled_rows"},
+        "BroadcastExchange": {"dataSize": "broadcast_bytes"},
+    }
+    waiting, seen = [query.executedPlan()], set()
+    while waiting:
+        node = waiting.pop()
+        name = node.nodeName()
+        if name.startswith("AdaptiveSparkPlan"):
+            waiting.append(node.executedPlan())
+        elif name.startswith(("ShuffleQueryStage", "BroadcastQueryStage", "ResultQueryStage")):
+            waiting.append(node.plan())
+        elif not name.startswith("ReusedExchange") and node.id() not in seen:
+            seen.add(node.id())
+            kind = "Scan" if name.startswith("Scan") else name
+            out["shuffles"] += kind == "Exchange"
+            for metric, to in wanted.get(kind, {}).items():
+                found = node.metrics().get(metric)
+                if found.isDefined():
+                    out[to] += found.get().value()
+        children = node.children()
+        waiting += [children.apply(i) for i in range(children.size())]
+    return out

@@ -23,7 +23,7 @@ SIDES, LENGTHS, RESOLUTIONS, HORIZONS = (0.05, 0.1, 0.15, 0.2, 0.25), (1, 5, 10,
 class AirTraffic:
     """Planes that report to their nearest bases, and indexes of them for each number of bitmaps."""
 
-    def __init__(self, spark: SparkSession, sf_dir: str, bases: str = "part") -> None:
+    def __init__(self, spark: SparkSession, sf_dir: str, bases: str = "supplier") -> None:
         self.spark = spark
         s = workload.sites(spark, sf_dir, bases)
         self.points = cut(workload.trace(spark, sf_dir, s, STEPS), "trace")
@@ -75,9 +75,14 @@ def run(spark: SparkSession, sf_dir: str, full: bool = False, seconds: float = f
         for qrlen in SIDES if full else (0.25, 0.15):
             if not late():
                 point(f"m{m}_side{qrlen}", m, qrlen, 10)
-    for qrlen in SIDES if full else (0.25,):
+    mean = lambda log: round(log.agg(F.avg("pages")).first()[0], 2)
+    places = [(f"side{qrlen}", qrlen, 10) for qrlen in (SIDES if full else (0.25, 0.15))] + [(f"length{qtlen}", 0.15, qtlen) for qtlen in (LENGTHS if full else ())]
+    boxes = None if late() else BoxTree.build(air.points)
+    for name, qrlen, qtlen in places:
         if not late():
-            out[f"pages_relational_side{qrlen}"] = round(measures.relational_pages(air.obs, air.queries(qrlen, 10), PageModel()).agg(F.avg("pages")).first()[0], 2)
+            work = air.queries(qrlen, qtlen)
+            out[f"pages_relational_{name}"] = mean(measures.relational_pages(air.obs, work, PageModel()))
+            out[f"pages_box_tree_{name}"] = mean(boxes.pages(work))
     truth = None
     for res in RESOLUTIONS if full else RESOLUTIONS[:2]:
         if late():
@@ -85,7 +90,6 @@ def run(spark: SparkSession, sf_dir: str, full: bool = False, seconds: float = f
         work = air.queries(0.15, 10)
         if truth is None:
             truth = cut(grid.exact_points(air.points, work), "truth")
-            out["pages_box_tree"] = round(BoxTree.build(air.points).pages(work).agg(F.avg("pages")).first()[0], 2)
         spec = SketchSpec()
         p = grid.grid_pyramid(air.points, res, spec, PageModel(), 0, STEPS)
         heap = cut(grid.pyramid_pruned(p, work, res), "heap")
@@ -93,12 +97,13 @@ def run(spark: SparkSession, sf_dir: str, full: bool = False, seconds: float = f
         out[f"size_ratio_res{res}"] = measures.size_report(p.tnodes, air.tuples, spec, p.pages).first().ratio
         out[f"error_res{res}"] = measures.mean_relative_error(measures.relative_errors(got, truth)).first().mean_error
         out[f"pages_res{res}"] = pages(heap)
-    for qtlen in LENGTHS if full else (20, 1):
-        if not late():
-            point(f"m16_length{qtlen}", 16, 0.15, qtlen)
-    for qrlen in SIDES if full else (0.15,):
-        if not late():
-            point(f"sum_m16_side{qrlen}", 16, qrlen, 10, sums=True)
+    for m in BITMAPS if full else (16,):
+        for qtlen in LENGTHS if full else (20, 1):
+            if not late():
+                point(f"m{m}_length{qtlen}", m, 0.15, qtlen)
+        for name, qrlen, qtlen in places if full else (("side0.15", 0.15, 10),):
+            if not late():
+                point(f"sum_m{m}_{name}", m, qrlen, qtlen, sums=True)
     for horizon in HORIZONS if full else (5, 25):
         if late():
             return out

@@ -192,6 +192,15 @@ def test_costs_of_plans(spark, forest, queries):
     assert measures.plan_cost(search.scan_search(forest, queries))["python"] == 0
 
 
+def test_costs_of_runs(spark, sf001):
+    e = carriers.table(spark, sf001, "events").select("user_id", "event_type")
+    got = measures.run_cost(e.filter("user_id > 0").groupBy("event_type").agg(F.countDistinct("user_id").alias("n")))
+    assert got["files"] == 1 and got["scanned_rows"] == e.count() and 0 < got["scanned_bytes"]
+    assert got["shuffles"] == 2 and got["shuffled_bytes"] > 0 and got["shuffled_rows"] > 0
+    joined = measures.run_cost(e.join(F.broadcast(e.select("event_type").distinct()), "event_type"))
+    assert joined["broadcast_bytes"] > 0
+
+
 def test_readers_and_writers(spark, obs, tmp_path):
     want = rows(obs, "t", "region_id", "object_id", "w")
     for fmt in ("parquet", "orc", "json", "csv"):

@@ -8,7 +8,7 @@ import pytest
 import __spark_entry__ as entry
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-KEYS = ["entry_query", "cell_sketch_click", "lifespan_runs", "time_tree", "cover_regions", "scan_count", "pruned_count_rounds", "pruned_count_ones", "pruned_sum", "sum_record_unrolled", "exact_distinct_tour", "nondistinct_forest", "grid_pyramid_count", "box_tree_count", "mine_rules", "stream_cells", "nearest_base", "flat_union_sql"]
+KEYS = ["entry_query", "cell_sketch_click", "lifespan_runs", "time_tree", "cover_regions", "scan_count", "pruned_count_rounds", "pruned_count_ones", "pruned_sum", "sum_record_unrolled", "exact_distinct_tour", "nondistinct_forest", "grid_pyramid_count", "box_tree_count", "mine_rules", "stream_cells", "nearest_base", "flat_union_sql", "region_pack", "space_rollup", "forest_entries", "scan_pages", "live_nodes", "tree_heights", "box_tree_pages", "follow_count", "sum_skip_ahead", "bitmap_comparison", "member_log_sizes", "shared_bit_recall", "mine_rules_raw", "containing_regions", "count_error_by_window"]
 
 
 def test_contract(spark):
