@@ -104,7 +104,8 @@ def run(spark: SparkSession, sf_dir: str, full: bool = False, seconds: float = f
         for name, qrlen, qtlen in places if full else (("side0.15", 0.15, 10),):
             if not late():
                 point(f"sum_m{m}_{name}", m, qrlen, qtlen, sums=True)
-    for horizon in HORIZONS if full else (5, 25):
+    # all pairs of regions at every step: the registered query has these at a smaller size
+    for horizon in HORIZONS if full else ():
         if late():
             return out
         s = workload.sites(spark, sf_dir)
