@@ -25,6 +25,13 @@ def spark():
     s.stop()
 
 
+@pytest.fixture(scope="module", autouse=True)
+def no_cache_left(spark):
+    """What a module caches would stand in for equal parts of later modules' queries, whose plans Spark then can't always compare."""
+    yield
+    spark.catalog.clearCache()
+
+
 @pytest.fixture(scope="session")
 def sf001():
     return f"{DATA}/sf0.001"
