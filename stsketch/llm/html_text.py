@@ -59,7 +59,7 @@ SPACES = re.compile(r"\s+")
 HEADINGS = frozenset("h1 h2 h3 h4 h5 h6".split())
 SIGMA, THRESHOLD = 1.0, 0.5
 #: What is left of a ratio by evidence against a line; and of the bar for a line's own ratio, if smoothing has lifted it over the bar.
-WEAK, TRIM = 0.05, 0.25
+WEAK, TRIM = 0.01, 0.25
 
 
 @dataclass
