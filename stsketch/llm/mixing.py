@@ -157,11 +157,13 @@ def mix(docs: DataFrame, **params) -> DataFrame:
     by a rank over a hash of the whole row; those equal in all are interchangeable.
     """
     p = plan(docs, **params).select(F.col("doc_id").alias("m_id"), F.col("source").alias("m_source"), F.col("size").alias("m_size"), F.struct("rows", "source_size", "target", "slope", "rounds", "extra", "before").alias("__m"))
+    p = cut(p, "mix-places")
     cols = [F.col(f"`{c}`") for c in docs.columns]
     sized = docs.select(*cols, word_count(F.col("text")).alias("__size"))
     one = sized.join(p, F.col("doc_id").eqNullSafe(F.col("m_id")) & F.col("source").eqNullSafe(F.col("m_source")) & (F.col("__size") == F.col("m_size")))
     lone = one.filter("__m.rows = 1").withColumn("__k", F.lit(0).cast("long"))
-    one = lone.unionByName(_numbered(one.filter("__m.rows > 1"), docs))
+    # without rows that share id, source and size, texts are dealt out once here
+    one = lone if p.filter("__m.rows > 1").isEmpty() else lone.unionByName(_numbered(one.filter("__m.rows > 1"), docs))
     copies = F.col("__m.rounds") + F.when(F.col("__k") < F.col("__m.extra"), 1).otherwise(0)
     one = one.filter(copies > 0).withColumn("__round", F.explode(F.sequence(F.lit(0).cast("long"), copies - 1)))
     part = (F.col("__round") * F.col("__m.source_size") + F.col("__m.before") + F.col("__k") * F.col("__size")).cast("double") / F.greatest(F.col("__m.target"), F.lit(1.0))
