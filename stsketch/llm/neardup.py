@@ -1,8 +1,11 @@
 """Near duplicates of word shingles: every pair of texts at Jaccard similarity 4/5 or more, without loss.
 
-The segment counts and grids of ``simhash`` on a fingerprint of 2^64 bits, of
-which a text sets those of its shingles' hashes: at this similarity some ten of
-64 bits differ, too many for grids that lose nothing.
+The method of ``simhash`` comes first, on all texts: 64-bit fingerprints (here
+of five-word shingles), segment counts, grids, exact check, star contractions.
+It links the fingerprints within ``DISTANCE``, of which the whole sets are
+verified. At this similarity some ten of 64 bits differ, too many for grids that
+lose nothing; so an exact join on the sets themselves, on a fingerprint of 2^64
+bits of which a text sets those of its shingles' hashes, adds the rest:
 
 1. A text is the set of its distinct five-word shingles (64-bit hashes; a
    shorter text is one shingle). Equal texts are one node.
@@ -22,8 +25,8 @@ which a text sets those of its shingles' hashes: at this similarity some ten of
    texts are dealt once more among themselves with the hot cells last: a pair
    all of whose common cells are hot has both ends there, and under that order
    shares a cell again.
-6. Links: within a few cells of each text the first is compared with the others;
-   what that connects is one class. Then classes that meet in a cell, by one
+6. Links: within a few cells of each text that leads its class of the grids the
+   first is compared with the others; what that connects is one class. Then classes that meet in a cell, by one
    text of each; then all texts of different classes that do. The parity of
    counts in 1024 segments (never over the number of shingles in which the two
    differ) passes a pair, the whole sets verify it. A cell is split into blocks
@@ -49,10 +52,12 @@ import xxhash
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from . import simhash
 from .common import batches, cut, limit_batches, parts, scratch
-from .simhash import components
 
 SHINGLE, FEW, HASH_BITS = 5, 32, 64
+#: Bits by which linked fingerprints differ at most.
+DISTANCE = 4
 WIDE = 1024
 #: Texts from which on a cell is hot; texts of a cell in one task; cells of each text in the first round of links.
 HOT, BLOCK, FIRST = 256, 16_384, 8
@@ -81,6 +86,14 @@ def shingle_set(text: bytes) -> np.ndarray:
     return np.unique(out)
 
 
+def fingerprint(h: np.ndarray) -> int:
+    """The bits that are set in over half of the hashes, as a signed number."""
+    counts = np.zeros(64, np.int64)
+    for at in range(0, len(h), simhash.CHUNK):
+        counts += np.unpackbits(h[at : at + simhash.CHUNK].astype("<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
+    return int(np.packbits(2 * counts > len(h), bitorder="little").view("<i8")[0])
+
+
 def packed(h: np.ndarray) -> bytes:
     return h.astype("<u8").tobytes()
 
@@ -264,6 +277,37 @@ def meetings(docs: DataFrame) -> tuple[DataFrame, DataFrame, bool]:
 # links
 
 
+def fingerprints(docs: DataFrame) -> DataFrame:
+    """``node, fp`` of all texts; a text may stand once for each task."""
+    texts = docs.select(text_hash().alias("node"), F.coalesce("text", F.lit("")).cast("binary").alias("text"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        seen: set[int] = set()
+        for b in batches:
+            new = {node: at for at, node in enumerate(b.column(0).to_pylist()) if node not in seen}
+            seen.update(new)
+            fps = [fingerprint(shingle_set(b.column(1)[at].as_py())) for at in new.values()]
+            yield pa.RecordBatch.from_arrays([pa.array(list(new), pa.int64()), pa.array(fps, pa.int64())], names=["node", "fp"])
+
+    return texts.mapInArrow(run, "node long, fp long")
+
+
+def within_distance(docs: DataFrame) -> DataFrame:
+    """``a, b``: pairs of texts that connect all fingerprints within ``DISTANCE``, through the grids over segment counts."""
+    limit_batches(docs.sparkSession)
+    each = cut(fingerprints(docs), "fingerprints")
+    same = cut(each.groupBy("fp").agg(F.min("node").alias("node")), "distinct-fingerprints")
+    groups = simhash.groups_for(same.count(), DISTANCE)
+    with batches(docs.sparkSession):
+        pairs = cut(simhash.links(same.select("node", "fp"), DISTANCE, groups), "grid-pairs")
+    equal = each.join(same.withColumnRenamed("node", "first"), "fp").filter("node <> first").select(F.col("first").alias("a"), F.col("node").alias("b"))
+    return pairs.union(equal).distinct()
+
+
+def components(edges: DataFrame) -> DataFrame:
+    return cut(simhash.components(edges), "components")
+
+
 def by_key(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
     """Whole groups of ``cell, block``, from batches in their order: the last one of a batch may go on in the next."""
     held: list[pd.DataFrame] = []
@@ -360,21 +404,29 @@ def verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
 def labels(docs: DataFrame) -> DataFrame:
     """``node, component`` of texts that have a near duplicate; ``component`` is the smallest node reachable."""
     with scratch(docs.sparkSession):
-        return cut(linked(*meetings(docs)), "components", keep=True)
+        pairs = within_distance(docs)
+        inside, sets, hot = meetings(docs)
+        return cut(linked(inside, sets, hot, by_fingerprint(pairs, sets)), "components", keep=True)
 
 
-def linked(inside: DataFrame, sets: DataFrame, hot: bool) -> DataFrame:
-    """``node, component`` from the texts of cells and their sets."""
+def by_fingerprint(pairs: DataFrame, sets: DataFrame) -> DataFrame:
+    """``node, component`` over those of the grids' pairs whose whole sets are near; texts without a set meet no other in a cell, so have no link."""
+    return components(verified(pairs, sets))
+
+
+def linked(inside: DataFrame, sets: DataFrame, hot: bool, label: DataFrame) -> DataFrame:
+    """``node, component`` from the texts of cells, their sets and the classes that are known (``label``)."""
     block = F.lit(0)
-    few = inside.withColumn("place", F.row_number().over(Window.partitionBy("node").orderBy("cell"))).filter(F.col("place") <= FIRST).select("cell", "node")
+    # a class is led by its smallest node
+    few = inside.join(small(label.filter("node <> component").select("node")), "node", "left_anti")
+    few = few.withColumn("place", F.row_number().over(Window.partitionBy("node").orderBy("cell"))).filter(F.col("place") <= FIRST).select("cell", "node")
     if hot:
         large = few.groupBy("cell").agg(F.count(F.lit(1)).alias("times")).filter(F.col("times") > BLOCK).select("cell", F.ceil(F.col("times") / BLOCK).cast("int").alias("blocks"))
         few = few.join(small(cut(large, "large-cells")), "cell", "left")
         block = F.coalesce(F.pmod(F.xxhash64("node"), F.col("blocks")), F.lit(0))
     rows = few.select("cell", block.cast("int").alias("block"), "node", F.col("node").alias("label"))
     pairs = candidates(rows, sets, False).groupBy("b").agg(F.min("a").alias("a"))
-    found = verified(pairs, sets)
-    label = cut(components(found), "components")
+    label = joined(label, verified(pairs, sets))
     # by classes, then by texts
     for whole in (False, True):
         known = inside.join(label, "node", "left").select("cell", "node", F.coalesce("component", "node").alias("label"))
@@ -395,12 +447,15 @@ def linked(inside: DataFrame, sets: DataFrame, hot: bool) -> DataFrame:
         else:
             low = F.col("la") < F.col("lb")
             pairs = pairs.groupBy(F.when(low, F.col("la")).otherwise(F.col("lb")).alias("l"), F.when(low, F.col("lb")).otherwise(F.col("la")).alias("r")).agg(F.min(F.struct("a", "b")).alias("m")).select("m.a", "m.b")
-        more = verified(pairs, sets)
-        if not more.isEmpty():
-            label = cut(components(label.select(F.col("node").alias("a"), F.col("component").alias("b")).union(more)), "components")
+        label = joined(label, verified(pairs, sets))
     return label
 
 
+def joined(label: DataFrame, more: DataFrame) -> DataFrame:
+    """``label`` with the links ``more``."""
+    return label if more.isEmpty() else components(label.select(F.col("node").alias("a"), F.col("component").alias("b")).union(more))
+
+
 def near_duplicates(docs: DataFrame) -> DataFrame:
     """``doc_id, h, row_h, component`` for every row: ``h`` is the text's hash, ``component`` the smallest one reachable."""
     known = labels(docs).select(F.col("node").alias("h"), "component")

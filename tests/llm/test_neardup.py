@@ -118,3 +118,40 @@ def test_one_row_of_each_group_stays_whatever_its_id(spark):
     ends = [g for g in got if g[1].startswith("d")]
     assert [g for g in got if g not in ends] == [("1", a), ("1", b), ("2", c), ("None", "alone here")]
     assert len(ends) == 1 and ends[0][0] == "None"
+
+
+def test_the_grids_over_fingerprints_come_first_and_the_exact_join_adds_the_rest(spark, monkeypatch):
+    rows = copies()
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    sets = {i: neardup.shingle_set((t or "").encode()) for i, t in rows}
+    expected = groups({i: shingles(t) for i, t in rows})
+    seen = []
+    by_fingerprint = neardup.by_fingerprint
+
+    def watched(pairs, full):
+        out = by_fingerprint(pairs, full)
+        seen.append((pairs.collect(), out.collect()))
+        return out
+
+    monkeypatch.setattr(neardup, "by_fingerprint", watched)
+    found = defaultdict(set)
+    for r in neardup.near_duplicates(df).collect():
+        found[r.component].add(r.doc_id)
+    assert sorted(map(sorted, found.values())) == expected
+    ((pairs, known),) = seen
+    fps = {r.node: r.fp for r in neardup.fingerprints(df).collect()}
+    assert {neardup.fingerprint(s) for s in sets.values()} == set(fps.values())
+    # what the grids link is all that lies within the distance
+    near = lambda a, b: ((fps[a] ^ fps[b]) & (2**64 - 1)).bit_count() <= neardup.DISTANCE
+    of = {n: n for n in fps}
+    for a, b in combinations(fps, 2):
+        if near(a, b):
+            of = {n: of[b] if g == of[a] else g for n, g in of.items()}
+    by = {n: n for n in fps}
+    for r in pairs:
+        assert near(r.a, r.b)
+        by = {n: by[r.b] if g == by[r.a] else g for n, g in by.items()}
+    classes = lambda d: {frozenset(n for n in d if d[n] == g) for g in set(d.values())}
+    assert classes(of) == classes(by)
+    # some near copies are linked by them, not all
+    assert 0 < len({r.node for r in known}) < len(fps)
