@@ -31,7 +31,8 @@ bits of which a text sets those of its shingles' hashes, adds the rest:
    counts in 1024 segments (never over the number of shingles in which the two
    differ) passes a pair, the whole sets verify it. A cell is split into blocks
    of ``BLOCK`` texts.
-7. Components by star contractions, as in ``simhash``.
+7. Components by star contractions, as in ``simhash``; few links are one task's,
+   as each round would else cost a task for each shuffle partition.
 
 Step 3 needs more than m / 4 segments with a bit. It is sure under ``FEW``;
 above, hashes would have to fall into well under the 0.43 m expected.
@@ -56,8 +57,8 @@ from . import simhash
 from .common import batches, cut, limit_batches, parts, scratch
 
 SHINGLE, FEW, HASH_BITS = 5, 32, 64
-#: Bits by which linked fingerprints differ at most.
-DISTANCE = 4
+#: Bits by which linked fingerprints differ at most; links up to which star contractions are one task's.
+DISTANCE, ONE_TASK = 4, 500_000
 WIDE = 1024
 #: Texts from which on a cell is hot; texts of a cell in one task; cells of each text in the first round of links.
 HOT, BLOCK, FIRST = 256, 16_384, 8
@@ -305,7 +306,8 @@ def within_distance(docs: DataFrame) -> DataFrame:
 
 
 def components(edges: DataFrame) -> DataFrame:
-    return cut(simhash.components(edges), "components")
+    """Of a written table."""
+    return cut(simhash.components(edges, edges.count() <= ONE_TASK), "components")
 
 
 def by_key(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:

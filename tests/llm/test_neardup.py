@@ -155,3 +155,26 @@ def test_the_grids_over_fingerprints_come_first_and_the_exact_join_adds_the_rest
     assert classes(of) == classes(by)
     # some near copies are linked by them, not all
     assert 0 < len({r.node for r in known}) < len(fps)
+
+
+def test_few_links_are_one_task_s(spark):
+    rng = np.random.default_rng(5)
+    edges = [(int(a), int(b)) for a, b in rng.integers(0, 300, (200, 2))] + [(1000 + i, 1001 + i) for i in range(40)]
+    df = neardup.cut(spark.createDataFrame(edges, "a long, b long"), "edges")
+    sc, before = spark.sparkContext, spark.conf.get("spark.sql.shuffle.partitions")
+    coalesce = "spark.sql.adaptive.coalescePartitions.enabled"
+    merges = spark.conf.get(coalesce)
+    spark.conf.set("spark.sql.shuffle.partitions", "211")
+    spark.conf.set(coalesce, "false")
+    sc.setJobGroup("few-links", "few links")
+    try:
+        got = sorted((r.node, r.component) for r in neardup.components(df).collect())
+    finally:
+        sc._jsc.sc().clearJobGroup()
+        spark.conf.set("spark.sql.shuffle.partitions", before)
+        spark.conf.set(coalesce, merges)
+    status = sc.statusTracker()
+    stages = {s for j in status.getJobIdsForGroup("few-links") for s in status.getJobInfo(j).stageIds}
+    assert stages and max(status.getStageInfo(s).numTasks for s in stages if status.getStageInfo(s)) < 211
+    assert got == sorted((r.node, r.component) for r in neardup.simhash.components(df).collect())
+    assert dict(got)[1040] == 1000
