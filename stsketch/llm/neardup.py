@@ -54,7 +54,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import simhash
-from .common import batches, cut, limit_batches, parts, scratch
+from .common import batches, collect_garbage, cut, limit_batches, parts, scratch
 
 SHINGLE, FEW, HASH_BITS = 5, 32, 64
 #: Bits by which linked fingerprints differ at most; links up to which star contractions are one task's.
@@ -272,7 +272,9 @@ def meetings(docs: DataFrame) -> tuple[DataFrame, DataFrame, bool]:
     late = spark.sparkContext.broadcast(known)
     again = full.select("node", "shingles").join(inside.join(listed, "cell", "left_semi").select("node").distinct(), "node", "left_semi")
     anew = shared_cells(again, lambda s: cells(unpacked(s), late.value), blocks)
-    return cut(inside.join(listed, "cell", "left_anti").union(anew), "cells-dealt-anew"), full, True
+    met = cut(inside.join(listed, "cell", "left_anti").union(anew), "cells-dealt-anew")
+    late.destroy()
+    return met, full, True
 
 
 # links
@@ -397,10 +399,15 @@ def verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
 
     with batches(sets.sparkSession):
         pairs = cut(pairs.select("a", "b"), "candidates")
-    wanted = small(cut(pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct(), "wanted"))
+    ends = pairs.select(F.explode(F.array("a", "b")).alias("node"))
+    few = pairs.count() <= BROADCAST_ROWS // 2  # then one task tells their ends apart, without a shuffle
+    wanted = cut((ends.coalesce(1) if few else ends).distinct(), "wanted")
+    wanted = F.broadcast(wanted) if few else small(wanted)
     sets = cut(sets.select("node", "shingles").join(wanted, "node", "left_semi"), "wanted-sets")
     whole = lambda node, s: sets.select(F.col("node").alias(node), F.col("shingles").alias(s))
-    return cut(pairs.join(whole("b", "y"), "b").join(whole("a", "x"), "a").select("a", "b", "x", "y").mapInArrow(run, "a long, b long"), "links")
+    links = cut(pairs.join(whole("b", "y"), "b").join(whole("a", "x"), "a").select("a", "b", "x", "y").mapInArrow(run, "a long, b long"), "links")
+    collect_garbage(sets.sparkSession)
+    return links
 
 
 def labels(docs: DataFrame) -> DataFrame:
@@ -431,7 +438,7 @@ def linked(inside: DataFrame, sets: DataFrame, hot: bool, label: DataFrame) -> D
     label = joined(label, verified(pairs, sets))
     # by classes, then by texts
     for whole in (False, True):
-        known = inside.join(label, "node", "left").select("cell", "node", F.coalesce("component", "node").alias("label"))
+        known = inside.join(small(label), "node", "left").select("cell", "node", F.coalesce("component", "node").alias("label"))
         classes = known.groupBy("cell", "label").agg(F.min("node").alias("node"), F.count(F.lit(1)).alias("times"))
         meets = classes.groupBy("cell").agg(F.count(F.lit(1)).alias("classes"), F.max(F.struct("times", "label")).alias("most")).filter("classes > 1")
         if whole:

@@ -156,31 +156,58 @@ def links(nodes: DataFrame, distance: int, groups: int) -> DataFrame:
     return dealt.mapInPandas(run, "a long, b long")
 
 
-def stars(links: DataFrame, one_task: bool = False) -> bool:
+def stars(links: DataFrame) -> bool:
     """Each greater end ``u`` has one smaller end ``v``, which has none itself."""
     ends = links.select(F.col("u").alias("k"), F.lit(1).alias("up"), F.lit(0).alias("down")).union(links.select("v", F.lit(0), F.lit(1)))
-    ends = ends.coalesce(1) if one_task else ends
     return ends.groupBy("k").agg(F.sum("up").alias("up"), F.max("down").alias("down")).filter("up > 1 OR (up > 0 AND down > 0)").isEmpty()
 
 
+def contracted(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Nodes and components of the links of ``components``, by the same contractions in memory."""
+    names, ends = np.unique(np.concatenate((a, b)), return_inverse=True)
+    x, y = ends[: len(a)], ends[len(a) :]
+    u, v = np.maximum(x, y)[x != y], np.minimum(x, y)[x != y]
+    while True:
+        u, v = np.divmod(np.unique(u * len(names) + v), max(1, len(names)))
+        if (u[1:] > u[:-1]).all() and not np.isin(v, u).any():
+            break
+        least = np.arange(len(names))
+        np.minimum.at(least, u, v)
+        v = least[v]  # large star
+        least = np.arange(len(names))
+        np.minimum.at(least, u, v)
+        more = v != least[u]  # small star
+        u, v = np.concatenate((v[more], u)), np.concatenate((least[u][more], least[u]))
+    centres = np.unique(v)
+    return names[np.concatenate((u, centres))], names[np.concatenate((v, centres))]
+
+
 def components(edges: DataFrame, one_task: bool = False) -> DataFrame:
     """``node, component`` for every node of ``edges`` (``a, b``): the smallest node it is connected with.
 
     Large and small star contractions take turns until all links form stars;
     each keeps the components and moves links towards the smallest
     node. A star's centre is found by a minimum with map-side combine.
-    ``one_task``: the same on few links, a written table, without a shuffle.
+    ``one_task``: the same on few links in the memory of one task, in one job.
     """
-    here = (lambda d: d.coalesce(1)) if one_task else (lambda d: d)
-    now = here(cut(here(edges.select(F.least("a", "b").alias("v"), F.greatest("a", "b").alias("u")).filter("u <> v")).distinct(), "links"))
-    while not stars(now, one_task):
-        both = here(now.select("u", "v").union(now.select(F.col("v"), F.col("u"))))
+    if one_task:
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            held = [[c.to_numpy(zero_copy_only=False) for c in b.columns] for b in batches if len(b)]
+            if held:
+                node, component = contracted(*(np.concatenate(c) for c in zip(*held, strict=True)))
+                yield pa.RecordBatch.from_arrays([pa.array(node), pa.array(component)], names=["node", "component"])
+
+        return edges.select(F.col("a").cast("long"), F.col("b").cast("long")).coalesce(1).mapInArrow(run, "node long, component long")
+    now = cut(edges.select(F.least("a", "b").alias("v"), F.greatest("a", "b").alias("u")).filter("u <> v").distinct(), "links")
+    while not stars(now):
+        both = now.select("u", "v").union(now.select(F.col("v"), F.col("u")))
         least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
         large = both.filter("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u <> v").distinct()
-        large = here(cut(large, "large-star"))
+        large = cut(large, "large-star")
         least = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u <> v")
-        now = here(cut(here(small.union(least.select("u", F.col("m").alias("v")))).distinct(), "small-star"))
+        now = cut(small.union(least.select("u", F.col("m").alias("v"))).distinct(), "small-star")
     return now.select(F.col("u").alias("node"), F.col("v").alias("component")).union(now.select("v", F.col("v")).distinct())
 
 

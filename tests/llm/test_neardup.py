@@ -178,3 +178,22 @@ def test_few_links_are_one_task_s(spark):
     assert stages and max(status.getStageInfo(s).numTasks for s in stages if status.getStageInfo(s)) < 211
     assert got == sorted((r.node, r.component) for r in neardup.simhash.components(df).collect())
     assert dict(got)[1040] == 1000
+
+
+def test_few_links_take_one_job_s_plans(spark):
+    # long chains need many contractions; each one was a few jobs, whose plans stay in the driver's memory
+    rng = np.random.default_rng(6)
+    edges = [(i, i + 1) for i in range(200)] + [(5000 - 7 * i, 5007 - 7 * i) for i in range(90)] + [(9, 9), (-3, 7), (2**63 - 1, -(2**63)), (8000, 8000)]
+    edges += [(int(a), int(b)) for a, b in rng.integers(10_000, 11_000, (900, 2))]
+    df = neardup.cut(spark.createDataFrame(edges, "a long, b long").repartition(5), "edges")
+    sc = spark.sparkContext
+    sc.setJobGroup("chains", "chains")
+    try:
+        got = sorted((r.node, r.component) for r in neardup.components(df).collect())
+    finally:
+        sc._jsc.sc().clearJobGroup()
+    assert got == sorted((r.node, r.component) for r in neardup.simhash.components(df).collect())
+    assert dict(got)[200] == dict(got)[-3] == -3 and 8000 not in dict(got)
+    assert len(sc.statusTracker().getJobIdsForGroup("chains")) <= 5
+    none = neardup.cut(df.limit(0), "none")
+    assert neardup.components(none).collect() == []
