@@ -6,7 +6,8 @@
    a rule, a conjunction of bounds on statistics.
 3. A lasso logistic regression on the rules, along a path of penalties, keeps
    few of them; the penalty is chosen on a part of the sample.
-4. The rules are compiled into one column expression over the statistics.
+4. The rules are compiled into one column expression over the statistics: a
+   fold of a literal table of rules, whose plan doesn't grow with their number.
 
 Labels come only from rows whose CRC-32 of the id's text leaves a remainder
 modulo ``FOLDS``; the rest is held out. Labels, language, source and id are not
@@ -197,14 +198,18 @@ def fit_rules(x: np.ndarray, y: np.ndarray, trees: int = 40, depth: int = 3, rat
 
 
 def compiled(model: Model, f: Column) -> Column:
-    """The score as a column expression over the array of statistics."""
+    """The score as a column expression over the array of statistics.
+
+    The rules are one literal, folded in their order: a tree of terms, which is
+    copied at each step of planning, takes the driver some hundred MB.
+    """
     rules, intercept = model
     z = F.lit(intercept)
-    for rule, weight in rules:
-        test = F.lit(True)
-        for k, at_most, bound in rule:
-            test = test & ((f[k] <= bound) if at_most else (f[k] > bound))
-        z = z + F.when(test, F.lit(weight)).otherwise(F.lit(0.0))
+    if rules:
+        tests = lambda rule: ", ".join(f"struct({k} AS k, {bool(at_most)} AS at_most, {float(bound)!r}D AS bound)" for k, at_most, bound in rule)
+        listed = F.expr("array(" + ", ".join(f"struct({float(w)!r}D AS w, array({tests(rule)}) AS tests)" for rule, w in rules) + ")")
+        held = lambda rule: F.forall(rule["tests"], lambda t: (F.get(f, t["k"]) <= t["bound"]) == t["at_most"])
+        z = F.aggregate(listed, z, lambda s, rule: s + F.when(held(rule), rule["w"]).otherwise(F.lit(0.0)))
     return F.lit(1.0) / (F.lit(1.0) + F.exp(-z))
 
 
