@@ -241,6 +241,65 @@ def test_searches_agree(obs, lattice, queries, forest, aligned):
         assert all(r.temporal_pages <= costs[r.qid] for r in log.collect())
 
 
+def queue_by_definition(rows, words, spec, prune, order):
+    """Result, pages below the roots and both cuts of one query, with all that waits looked at before each entry."""
+    def first_zero(v, j):
+        x = v[j // spec.per_word] >> (spec.bits * (j % spec.per_word)) & ((1 << spec.bits) - 1)
+        return next(b for b in range(spec.bits + 1) if not x >> b & 1)
+
+    rows = sorted(rows, key=lambda r: (r.snode, r.tlevel, r.entry))
+    value = {id(r): [r[w] for w in words] for r in rows}
+    result, waiting, read, cuts = [0] * len(words), [], 0, [0, 0]
+    look = [r for r in rows if r.p_from is None]
+    while look or waiting:
+        for r in look:
+            if r.kind == "take":
+                result = [a | b for a, b in zip(result, value[id(r)], strict=True)]
+            else:
+                waiting.append(r)
+        look = []
+        if not waiting:
+            break
+        reach = list(result)
+        for r in waiting:
+            reach = [a | b for a, b in zip(reach, value[id(r)], strict=True)]
+        new = lambda r: [v & ~a for v, a in zip(value[id(r)], result, strict=True)]  # noqa: B023, E731
+        worth = {"ones": lambda r: sum(v.bit_count() for v in value[id(r)]), "gain": lambda r: sum(v.bit_count() for v in new(r)), "fifo": lambda r: 0}[order]
+        best = max(range(len(waiting)), key=lambda k: (worth(waiting[k]), -k))  # noqa: B023
+        r = waiting.pop(best)
+        below = [[new(r)[j // spec.per_word] >> (spec.bits * (j % spec.per_word)) & ((1 << first_zero(reach, j)) - 1) for j in range(spec.m)]]
+        if prune != "none" and not any(new(r)):
+            cuts[0] += 1
+        elif prune == "prefix" and not any(below[0]):
+            cuts[1] += 1
+        else:
+            read += 1
+            look = [x for x in rows if (x.snode, x.tlevel, x.page) == (r.snode, r.tlevel - 1, r.entry)]
+    return (*result, read, *cuts)
+
+
+@pytest.mark.parametrize("m", [3, 16])
+def test_queue_is_as_defined(obs, lattice, queries, m):
+    spec = SketchSpec(m=m, bits=12)
+    f = build_forest(C.cell_sketches(obs, spec), lattice, spec, PageModel(page=160), 0, 29)
+    rows_of = defaultdict(list)
+    for r in search.reads(f, queries).collect():
+        rows_of[r.qid].append(r)
+    roots = {r.qid: r["count"] for r in spatial.cover(f.snodes, queries).groupBy("qid").count().collect()}
+    ways = [(prune, order) for prune in search.PRUNES for order in search.ORDERS]
+    got = search.pruned_costs(f, queries, ways).collect()
+    assert len(got) == len(ways) * queries.count() and max(r.pruned_prefix for r in got) > 0
+    for r in got:
+        want = queue_by_definition(rows_of[r.qid], spec.words, spec, r.prune, r.order)
+        assert (*[r[w] for w in spec.words], r.temporal_pages - roots.get(r.qid, 0), r.pruned_subset, r.pruned_prefix) == want
+
+
+def test_all_ways_share_one_pass(spark, sf001):
+    from stsketch.plans import catalogue
+
+    assert measures.plan_cost(catalogue.prune_cost(spark, sf001))["python"] == 1
+
+
 def test_member_log_has_more_entries(obs, lattice, queries):
     cells = C.cell_sketches(obs, SPEC)
     a = build_forest(cells, lattice, SPEC, PageModel(page=448), 0, 29)
