@@ -294,6 +294,26 @@ def test_queue_is_as_defined(obs, lattice, queries, m):
         assert (*[r[w] for w in spec.words], r.temporal_pages - roots.get(r.qid, 0), r.pruned_subset, r.pruned_prefix) == want
 
 
+def test_many_waiting_entries_take_no_square(spark):
+    """Trees of a root entry and two leaves each; looking at all that waits for each of them takes minutes."""
+    import time
+
+    n = 30_000
+    k = spark.range(n).select(F.col("id").alias("snode"))
+    box = [F.lit(v).alias(c) for c, v in (("x_lo", 0.4), ("x_hi", 0.4), ("y_lo", 0.4), ("y_hi", 0.4))]
+    snodes = k.select("snode", F.lit(-1).cast("long").alias("parent"), F.lit(0).alias("slevel"), F.lit(True).alias("is_leaf"), F.col("snode").alias("region_id"), *box, *[F.lit(None).cast("double").alias(f"p_{c}") for c in ("x_lo", "x_hi", "y_lo", "y_hi")])
+    word = F.call_function("shiftleft", F.lit(1).cast("long"), F.least(F.floor(F.col("snode") / 10), F.lit(4)).cast("int"))
+    entry = lambda level, e, lo, hi, up: k.select("snode", F.lit(level).alias("tlevel"), F.lit(0).cast("long").alias("page"), F.lit(e).cast("long").alias("entry"), F.lit(lo).alias("t_from"), F.lit(hi).alias("t_to"), *[F.lit(v).cast("int").alias(c) for c, v in zip(("p_from", "p_to"), up, strict=True)], word.alias("w0"))
+    tnodes = entry(1, 0, 0, 9, (None, None)).unionByName(entry(0, 0, 0, 2, (0, 9))).unionByName(entry(0, 1, 3, 9, (0, 9)))
+    f = Forest(ONE, PageModel(), cut(snodes, "snodes"), cut(tnodes, "tnodes"), tnodes, 0, 9)
+    q = spark.createDataFrame([(1, 0.0, 1.0, 0.0, 1.0, 2, 5)], Q)
+    begun = time.monotonic()
+    for prune, order, pages in (("none", "ones", 2 * n), ("subset", "gain", n + 5), ("prefix", "ones", n + 5)):
+        got = search.pruned_heap(f, q, prune=prune, order=order, spatial=False).first()
+        assert (got.w0, got.temporal_pages, got.pruned_subset) == (31, pages, 2 * n - pages)
+    assert time.monotonic() - begun < 60
+
+
 def test_all_ways_share_one_pass(spark, sf001):
     from stsketch.plans import catalogue
 
