@@ -12,7 +12,7 @@ from functools import reduce
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..operators import boxtree, cells as C, exact, grid, measures, search, sumsketch
+from ..operators import boxtree, cells as C, exact, grid, measures, search, spatial, sumsketch
 from ..operators.forest import build_forest
 from ..shared import cut
 from ..sources import carriers
@@ -107,11 +107,20 @@ def pages_by_window(spark, d):
 
 def pruned_pages_by_window(spark, d):
     """Mean pages with pruning, of the index by number of bitmaps and of the pyramid by resolution."""
-    q, spec = queries(spark, *catalogue.MONTHS), catalogue.SPEC
+    q, spec = cut(queries(spark, *catalogue.MONTHS).coalesce(1), "queries"), catalogue.SPEC
     pages = F.round(F.avg(F.col("spatial_pages") + F.col("temporal_pages")), 4).alias("pages")
-    parts = [by_point(search.pruned_heap(ship_forest(spark, d, m), q), pages, method="pruned", size=m) for m in BITMAPS]
+    by_m = {m: replace(spec, m=m) for m in BITMAPS}
+    cells = dict(zip(by_m, C.cells_of_specs(carriers.ship(spark, d, weight="one"), list(by_m.values())), strict=True))
+    # one spatial tree, and so one cover, for all numbers of bitmaps
+    regions = catalogue.ship_regions(spark, d)
+    snodes = cut(spatial.pack_regions(regions, PageModel().spatial_fanout()), "snodes")
+    covered = cut(spatial.cover(snodes.repartition("snode"), q), "cover")
+    parts = []
+    for m, s in by_m.items():
+        forest = build_forest(cells[m], regions, s, PageModel(), *catalogue.MONTHS, snodes=snodes)
+        parts.append(by_point(search.pruned_heap(forest, q, covered=covered), pages, method="pruned", size=m))
     for res in RESOLUTIONS:
-        p = grid.grid_pyramid(catalogue.ship_points(spark, d), res, spec, PageModel(), *catalogue.MONTHS)
+        p = grid.pyramid_of(grid.grid_union(workload.unit_points(cells[spec.m], "region_id"), res, spec), res, spec, PageModel(), *catalogue.MONTHS)
         parts.append(by_point(grid.pyramid_pruned(p, q, res), pages, method="pyramid", size=res))
     return all_of(parts)
 

@@ -595,3 +595,52 @@ def test_overlap_is_symmetric(spark, obs):
     got = {(r.i, r.j): r.overlap for r in sketches.overlap(a.join(b, (F.col("i") < 9) & (F.col("j") < 9)), SPEC).collect()}
     assert all(abs(v - got[j, i]) < 1e-9 for (i, j), v in got.items())
     assert k_total(SPEC) is not None and temporal.lifespan_class() is not None
+
+
+def test_specs_share_one_hash_and_nulls_stay_out(spark):
+    rows = [(t, r, o, 1) for t in range(4) for r in (1, 2, 5) for o in range(r * 3 + t)] + [(None, 1, 7, 1), (0, None, 7, 1), (0, 9, None, 1)]
+    obs = spark.createDataFrame(rows, "t int, region_id long, object_id long, w int")
+    specs = [SketchSpec(m=m, scheme="md5") for m in (1, 8, 32)]
+    for spec, got in zip(specs, C.cells_of_specs(obs, specs), strict=True):
+        assert sorted(map(tuple, got.collect())) == sorted(map(tuple, C.cell_sketches(obs, spec).collect()))
+    with pytest.raises(ValueError):
+        C.cells_of_specs(obs, [SketchSpec(scheme="md5"), SketchSpec()])
+
+
+def test_rollup_by_levels_is_the_union_of_regions(spark, obs, lattice):
+    from stsketch.functions.bits import union_exprs
+    from stsketch.operators.spatial import ancestors, pack_regions, rollup_space
+
+    snodes = cut(pack_regions(lattice, 4), "snodes")
+    cells = C.cell_sketches(obs, SPEC)
+    want = cells.join(ancestors(snodes), "region_id").groupBy("snode", "t").agg(*union_exprs(SPEC))
+    got = rollup_space(cells.unionByName(cells.limit(5)), snodes, SPEC)
+    assert got.columns == want.columns
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect()))
+
+
+def test_pruned_sweep_reads_observations_once(spark, sf001, monkeypatch):
+    """All indexes and pyramids of a sweep come from one pass, with the pages of an index built on its own."""
+    from stsketch.plans import catalogue, sweeps
+
+    monkeypatch.setattr(sweeps, "BITMAPS", (8, 16))
+    monkeypatch.setattr(sweeps, "RESOLUTIONS", (25,))
+    monkeypatch.setattr(sweeps, "POINTS", sweeps.POINTS[:2])
+    read, plain = spark.sparkContext.accumulator(0), sweeps.carriers.ship
+
+    def counted(parts):
+        for part in parts:
+            read.add(len(part))
+            yield part
+
+    monkeypatch.setattr(sweeps.carriers, "ship", lambda *a, **k: (lambda o: o.mapInPandas(counted, o.schema))(plain(*a, **k)))
+    got = sorted(map(tuple, sweeps.pruned_pages_by_window(spark, sf001).select("method", "size", "sweep", "qrlen", "pages").collect()))
+    assert read.value == plain(spark, sf001, weight="one").count()
+    monkeypatch.setattr(sweeps.carriers, "ship", plain)
+    q = sweeps.queries(spark, *catalogue.MONTHS)
+    p = grid.grid_pyramid(catalogue.ship_points(spark, sf001), 25, catalogue.SPEC, PageModel(), *catalogue.MONTHS)
+    alone = [("pruned", 8, search.pruned_heap(sweeps.ship_forest(spark, sf001, 8), q)), ("pyramid", 25, grid.pyramid_pruned(p, q, 25))]
+    pages = F.round(F.avg(F.col("spatial_pages") + F.col("temporal_pages")), 4).alias("pages")
+    for method, size, rows in alone:
+        want = sorted((method, size, r.sweep, r.qrlen, r.pages) for r in sweeps.by_point(rows, pages).collect())
+        assert [r for r in got if r[:2] == (method, size)] == want
